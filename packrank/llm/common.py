@@ -27,6 +27,17 @@ def words_of(text):
     return F.filter(F.split(text, WORD_GAP), lambda w: w != "")
 
 
+def set_aside(docs: DataFrame, *keep: str) -> DataFrame:
+    """The columns ``keep`` and all others packed as ``_rest``, so that working columns clash with none of them."""
+    others = [c for c in docs.columns if c not in keep]
+    return docs.select(*keep, F.struct(*(F.col(f"`{c}`") for c in others)).alias("_rest") if others else F.lit(None).alias("_rest"))
+
+
+def brought_back(docs: DataFrame, *keep: str) -> list:
+    """Columns of ``docs`` in their order, from a frame that ``set_aside`` made."""
+    return [F.col(c) if c in keep else F.col("_rest").getField(c).alias(c) for c in docs.columns]
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder named by ``spark.checkpoint.dir``; only where that is unset (tests) a folder of our own."""
     named = spark.conf.get("spark.checkpoint.dir", None)

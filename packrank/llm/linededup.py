@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import MAX_LONG, WORD_CHAR, text_of
+from .common import MAX_LONG, WORD_CHAR, brought_back, set_aside, text_of
 
 #: First hex digits of the rolling hash that make a cut: one place in four.
 CUT_DIGITS = ("0", "4", "8", "c")
@@ -48,14 +48,11 @@ def drop_repeated_runs(docs: DataFrame, min_lines: int = 2, window: int = 2) ->
     places, verified = repeated_runs(docs, min_lines, window)
     gone = places.join(verified, "g").where("NOT (d = d0 AND first_in_row)").groupBy("d", "v").agg(F.collect_set("k").alias("_gone"))
     gone = gone.select(F.col("d").alias("_d"), F.col("v").alias("_v"), "_gone")
-    cols = docs.columns
-    keyed = docs.withColumn("_d", F.coalesce("doc_id", F.lit(MAX_LONG))).withColumn("_v", F.xxhash64(text_of()))
+    keyed = set_aside(docs, "doc_id", "text").withColumn("_d", F.coalesce("doc_id", F.lit(MAX_LONG))).withColumn("_v", F.xxhash64(text_of()))
     out = chunked(keyed.join(gone, ["_d", "_v"], "left"), window)
     kept = F.array_join(F.transform(F.filter("_k", lambda c, i: ~F.array_contains("_gone", i)), lambda c: c["s"]), "\n")
-    return out.select(
-        *(F.when(F.col("_gone").isNull(), F.col("text")).otherwise(kept).alias("text") if c == "text" else F.col(c) for c in cols),
-        F.size("_k").alias("n_runs"), F.coalesce(F.size("_gone"), F.lit(0)).alias("n_removed"),
-    )
+    out = out.withColumn("_kept", F.when(F.col("_gone").isNull(), F.col("text")).otherwise(kept)).withColumn("text", F.col("_kept"))
+    return out.select(*brought_back(docs, "doc_id", "text"), F.size("_k").alias("n_runs"), F.coalesce(F.size("_gone"), F.lit(0)).alias("n_removed"))
 
 
 DEDUP_SQL = r"""

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD_CHAR, durable, text_of
+from .common import WORD_CHAR, brought_back, durable, set_aside, text_of
 
 WEIGHTS = (3, 1, 2)
 
@@ -142,19 +142,18 @@ def block_shards(blocks: DataFrame, levels: int = 4, seed: int = 7) -> DataFrame
 
 
 def mix(docs: DataFrame, seed: int = 7, levels: int = 4, digits: int = 3, weights=WEIGHTS) -> DataFrame:
-    """The mix itself: a row of ``docs`` for each copy taken, with ``_shard``, dealt by shard and shuffled within it.
+    """The mix itself: a row of ``docs`` for each copy taken, with ``mix_shard``, dealt by shard and shuffled within it.
 
     Null texts have size 0 and come along with their block at no cost. An empty table gives an empty mix.
     """
-    cols = docs.columns
-    j, b = drawn(sized(docs, seed, digits), weights)
+    j, b = drawn(sized(set_aside(docs, "doc_id", "source", "text"), seed, digits), weights)
     c = with_copies(j)
     where = block_shards(b, levels, seed).groupBy("source", "_block").agg(F.sort_array(F.collect_list(F.struct("copy", "shard"))).alias("_places"))
     where = where.select(F.col("source").alias("_src"), F.col("_block").alias("_blk"), "_places")
     rows = c.where("_copies > 0").join(where, F.col("source").eqNullSafe(F.col("_src")) & (F.col("_block") == F.col("_blk")))
     rows = rows.withColumn("_p", F.explode(F.slice("_places", F.lit(1), F.col("_copies"))))
     order = F.xxhash64(F.lit(seed), F.col("_p.copy"), F.col("_perm"))
-    return rows.withColumn("_shard", F.col("_p.shard")).withColumn("_o", order).repartition("_shard", F.pmod(F.col("_o"), F.lit(16))).sortWithinPartitions("_shard", "_o", "doc_id").select(*cols, "_shard")
+    return rows.withColumn("_shard", F.col("_p.shard")).withColumn("_o", order).repartition("_shard", F.pmod(F.col("_o"), F.lit(16))).sortWithinPartitions("_shard", "_o", "doc_id").select(*brought_back(docs, "doc_id", "source", "text"), F.col("_shard").alias("mix_shard"))
 
 
 def report(docs: DataFrame, seed: int = 7, levels: int = 4, digits: int = 3, weights=WEIGHTS) -> DataFrame:

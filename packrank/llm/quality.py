@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_CHAR, durable, text_of, words_of
+from .common import WORD_CHAR, brought_back, durable, set_aside, text_of, words_of
 
 SYMBOLS = "[#*$%&|<>]"
 
@@ -83,26 +83,25 @@ RULES = (
 
 @dataclass(frozen=True)
 class VoteModel:
-    """Estimated share of good rows and, by rule, P(no bad vote | good) and P(bad vote | bad). An abstention where a rule never votes good counts for nothing."""
+    """Estimated share of good rows and, by rule, P(no bad vote | good) and P(bad vote | bad)."""
 
     prior: float
     good: tuple[float, ...]
     bad: tuple[float, ...]
 
     def weights(self, k: int) -> tuple[float, float]:
-        """Log odds that a vote of 1 and one of -1 add."""
+        """Log odds that anything but a bad vote adds, and those of a bad vote."""
         return math.log(self.good[k] / (1 - self.bad[k])), math.log((1 - self.good[k]) / self.bad[k])
 
     def log_odds(self, votes) -> float:
         z = math.log(self.prior / (1 - self.prior))
         for k, v in enumerate(votes):
-            if v:
-                z += self.weights(k)[0 if v > 0 else 1]
+            z += self.weights(k)[1 if v < 0 else 0]
         return z
 
 
 def fit_votes(patterns: list[tuple[tuple[int, ...], int]], n_rules: int, rounds: int = 60, tie: float = 0.02) -> VoteModel:
-    """Expectation-maximisation over counted vote patterns; abstentions carry no weight.
+    """Expectation-maximisation over counted vote patterns. Good votes and abstentions count alike, as the absence of a bad vote.
 
     A bad vote is rare among good rows (0.03 at the start) and, as junk is of many kinds, no rule finds all of it (0.5). Each rule keeps pseudo-counts
     of ``tie`` of all rows with those rates, which fixes which class is the good one. A vote never counts against its own side.
@@ -150,7 +149,7 @@ def posterior(model: VoteModel, m, rules=RULES):
     for k, r in enumerate(rules):
         up, down = model.weights(k)
         v = r.vote(m)
-        z = z + F.when(v == 1, F.lit(up)).when(v == -1, F.lit(down)).otherwise(F.lit(0.0))
+        z = z + F.when(v == -1, F.lit(down)).otherwise(F.lit(up))
     return 1 / (1 + F.exp(-z))
 
 
@@ -171,10 +170,9 @@ def score_quality(docs: DataFrame, rules=RULES, model: VoteModel | None = None)
 
 def keep_good(docs: DataFrame, rules=RULES, model: VoteModel | None = None) -> DataFrame:
     """Rows of ``docs`` that pass, all columns kept. Texts are read twice rather than shuffled."""
-    cols = docs.columns
     model = model or fit_rules(base_measures(docs.select("text")).select("_m"), rules)
     m = F.col("_m")
-    return base_measures(docs).where(~base_failed(m) & (posterior(model, m, rules) >= 0.5)).select(*cols)
+    return base_measures(set_aside(docs, "text")).where(~base_failed(m) & (posterior(model, m, rules) >= 0.5)).select(*brought_back(docs, "text"))
 
 
 #: DuckDB: the measures (the estimated verdict has no SQL form).

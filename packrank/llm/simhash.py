@@ -264,6 +264,6 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFr
     keyed = fingerprints(docs.select("doc_id", "text"), words, LANES).select("doc_id", F.xxhash64("fps").alias("key")).distinct()
     keyed = durable(keyed)
     groups = near_groups(docs, words, similarity)
-    first = keyed.join(groups, "key", "left").groupBy(F.coalesce("group", "key").alias("g")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "key")).alias("m")).select(F.col("m.doc_id").alias("_d"))
-    kept = docs.join(first, F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi")
+    low = keyed.join(groups, "key", "left").groupBy(F.coalesce("group", "key").alias("g")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "key")).alias("m")).select(F.col("m.doc_id").alias("_first_id"))
+    kept = docs.join(low, docs["doc_id"].eqNullSafe(low["_first_id"]), "left_semi")
     return kept.dropDuplicates(["doc_id"]).select(*cols)

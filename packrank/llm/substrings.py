@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .anchors import anchors
-from .common import MAX_LONG, durable, text_of
+from .common import MAX_LONG, brought_back, durable, set_aside, text_of
 from .suffix import repeated_windows
 
 SPAN = 400
@@ -212,6 +212,7 @@ def drop_repeated_substrings(docs: DataFrame, span: int = SPAN, block: int = 50)
                 out.append(b"".join(parts) + data[at:])
             yield pa.RecordBatch.from_arrays([*b.columns[:-2], pa.array(out, pa.binary())], [*b.schema.names[:-2], "kept"])
 
-    j = _with_spans(docs, span, block).withColumn("_t", text_of())
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + ", kept binary"
-    return j.select(*docs.columns, "_t", "_spans").mapInArrow(keep, schema)
+    j = _with_spans(set_aside(docs, "text"), span, block).select("text", "_rest", text_of().alias("_t"), "_spans")
+    rest = j.schema["_rest"].dataType.simpleString()
+    out = j.mapInArrow(keep, f"text string, _rest {rest}, kept binary")
+    return out.select(*brought_back(docs, "text"), "kept")
