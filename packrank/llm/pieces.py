@@ -165,9 +165,10 @@ class Lattices:
             w[at, :k] = v
         # From here on w holds probabilities.
         w[np.isneginf(w)] = 0
-        self.ids, self.p, self.left = ids, w, left
-        self.cum = np.cumsum(w, axis=1)
-        self.cum /= self.cum[:, -1:]
+        self.ids, self.p, self.left = ids, w.copy(), left
+        np.cumsum(w, axis=1, out=w)
+        w /= w[:, -1:]
+        self.cum = w
 
     def sample(self, state: np.ndarray, keys: np.ndarray, salt) -> tuple[np.ndarray, ...]:
         """A path from each state to its chunk's end: (which, round, state, arc) of its steps, unordered."""
@@ -339,7 +340,7 @@ def pieces_of(path: str = MODEL) -> Pieces:
 
 
 #: Characters of text handled at once in a worker.
-AT_ONCE = 2_000_000
+AT_ONCE = 500_000
 
 
 def _groups(texts: list[str]) -> Iterator[tuple[int, int]]:
