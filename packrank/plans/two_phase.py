@@ -31,7 +31,7 @@ def rank_join(corpus: Corpus, rank: DataFrame, queries: list[Query], scoring: Sc
         met = None
         for t, k in zip(corpus.types, corpus.keys, strict=True):
             x = corpus.associations.join(prefix.where(F.col("etype") == t).select(F.col("entity_id").alias(k)).distinct(), k, "left_semi")
-            met = x if met is None else met.union(x)
+            met = x if met is None else met.unionByName(x)
         pk = packages(Corpus(corpus.types, corpus.postings, corpus.mentions, met.distinct()), rank.select(*KEY, "score"), queries, scoring)
         answers = durable(best(pk, corpus.keys, queries))
         found = {r["query_id"]: (r["n"], r["s"]) for r in answers.groupBy("query_id").agg(F.count("*").alias("n"), F.min("score").alias("s")).collect()}
