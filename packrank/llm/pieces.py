@@ -53,8 +53,9 @@ class Pieces:
         sp = sentencepiece.SentencePieceProcessor(model_file=path)
         n = sp.vocab_size()
         self.texts: list[bytes] = [b""] * n
-        self.byte_id = [0] * 256
+        self.byte_id = np.zeros(256, np.int32)
         by_len: dict[int, list[tuple[int, int]]] = {}
+        heads: dict[int, set[str]] = {}
         self.weight = np.zeros(n)
         rest = []
         for i in range(n):
@@ -71,6 +72,8 @@ class Pieces:
             self.texts[i] = t.encode()
             self.weight[i] = -power * math.log(2 + i - first)
             by_len.setdefault(len(t), []).append((self._hash(t), i))
+            for k in range(1, len(t)):
+                heads.setdefault(k, set()).add(t[:k])
             if len(t) == 1:
                 self.first_text[t] = i
         self.longest = max(by_len)
@@ -88,6 +91,12 @@ class Pieces:
             sieve = np.zeros(1 << self.sieve_bits, bool)
             sieve[hs >> np.uint64(64 - self.sieve_bits)] = True
             self.tables[n_chars] = (hs, np.array([i for _, i in rows], np.int64), sieve)
+        #: By length: may a longer piece begin like this?
+        self.prefixes = {}
+        for k in range(1, self.longest + 1):
+            self.prefixes[k] = np.zeros(1 << self.sieve_bits, bool)
+            for t in heads.get(k, ()):
+                self.prefixes[k][self._hash(t) >> (64 - self.sieve_bits)] = True
 
     @staticmethod
     def _finish(h: np.ndarray) -> np.ndarray:
@@ -111,86 +120,126 @@ class Pieces:
 
 
 class Lattices:
-    """Lattices of distinct chunks. Place p of the joined characters has arcs of 1 .. longest characters."""
+    """Lattices of distinct chunks. Arcs of all places lie in flat arrays, those of one place together from ``ptr`` on, shorter ones first."""
 
     def __init__(self, pieces: Pieces, cp: np.ndarray, lens: np.ndarray):
-        self.cp = cp
         n = len(cp)
         self.ends = np.cumsum(lens)
         self.starts = self.ends - lens
         left = np.repeat(self.ends, lens) - np.arange(n)
-        width = min(pieces.longest, int(lens.max(initial=1)))
-        ids = np.zeros((n, width), np.int32)
-        w = np.full((n, width), -np.inf)
         up, down = _tables(n + 1)
         with np.errstate(over="ignore"):
             sums = np.zeros(n + 1, np.uint64)
-            np.cumsum((self.cp.astype(np.uint64) + np.uint64(1)) * up[:n], out=sums[1:])
-        for k in range(1, width + 1):
-            if k not in pieces.tables:
-                continue
-            hs, of, sieve = pieces.tables[k]
-            at = np.flatnonzero(left >= k)
+            np.cumsum((cp.astype(np.uint64) + np.uint64(1)) * up[:n], out=sums[1:])
+        found = []
+        at, shift = np.arange(n), np.uint64(64 - pieces.sieve_bits)
+        for k in range(1, min(pieces.longest, int(lens.max(initial=1))) + 1):
+            # Only places where some piece may start with the first k characters go on.
+            at = at[left[at] >= k]
             with np.errstate(over="ignore"):
                 h = Pieces._finish((sums[at + k] - sums[at]) * down[at])
-            hit = sieve[h >> np.uint64(64 - pieces.sieve_bits)]
-            at, h = at[hit], h[hit]
-            j = np.minimum(np.searchsorted(hs, h), len(hs) - 1)
-            ok = hs[j] == h
-            at, got = at[ok], of[j[ok]]
-            ids[at, k - 1] = got
-            w[at, k - 1] = pieces.weight[got]
-        lone = np.flatnonzero(np.isneginf(w[:, 0]))
-        if len(lone):
-            c = self.cp[lone]
-            size = 1 + (c > 0x7F) + (c > 0x7FF) + (c > 0xFFFF)
-            ids[lone, 0] = SPELT + c
-            w[lone, 0] = size * pieces.weight[0]
+            slot = h >> shift
+            if k in pieces.tables:
+                hs, of, sieve = pieces.tables[k]
+                hit = np.flatnonzero(sieve[slot])
+                j = np.minimum(np.searchsorted(hs, h[hit]), len(hs) - 1)
+                ok = hs[j] == h[hit]
+                found.append((at[hit[ok]], k, of[j[ok]]))
+            at = at[pieces.prefixes[k][slot]]
+        alone = np.ones(n, bool)
+        for x, k, _ in found:
+            if k == 1:
+                alone[x] = False
+        lone = np.flatnonzero(alone)
+        c = cp[lone].astype(np.int64)
+        found.insert(0, (lone, 1, SPELT + c))
+        self.left = left
+        self.count = np.zeros(n, np.int64)
+        for x, _, _ in found:
+            self.count[x] += 1
+        # Places by distance from their chunk's end (a radix sort where it can); arcs in the order of their places.
+        far_most = int(left.max(initial=0))
+        places = np.argsort(left.astype(np.uint16) if far_most < 1 << 16 else left, kind="stable")
+        sizes = self.count[places]
+        first = np.cumsum(sizes) - sizes
+        self.ptr = np.empty(n, np.int64)
+        self.ptr[places] = first
+        m = int(sizes.sum())
+        self.src, self.chars, self.ids, w = np.empty(m, np.int64), np.empty(m, np.int64), np.empty(m, np.int32), np.empty(m)
+        free = self.ptr.copy()
+        for x, k, i in found:
+            slot = free[x]
+            free[x] += 1
+            self.src[slot], self.chars[slot], self.ids[slot] = x, k, i
+            w[slot] = pieces.weight[i] if i is not found[0][2] else _spelt_bytes(c) * pieces.weight[0]
+        stop = self.src + self.chars
+        stop[self.left[self.src] == self.chars] = n
         # Backward sums, all places at one distance from their chunk's end at once.
         beta = np.zeros(n + 1)
-        order = np.argsort(left, kind="stable")
-        cuts = np.searchsorted(left[order], np.arange(1, int(left.max(initial=0)) + 2))
-        for r in range(1, len(cuts)):
-            at = order[cuts[r - 1] : cuts[r]]
-            if not len(at):
+        self.p = np.zeros(len(w))
+        far = np.r_[0, np.cumsum(np.bincount(left, minlength=1)[1:])].tolist()
+        bounds = np.r_[first, m]
+        for lo, hi in zip(far[:-1], far[1:], strict=True):
+            if lo == hi:
                 continue
-            k = min(r, width)
-            nxt = at[:, None] + np.arange(1, k + 1)
-            v = w[at, :k] + np.where(np.arange(1, k + 1) == r, 0.0, beta[nxt])
-            top = v.max(axis=1)
-            np.exp(v - top[:, None], out=v)
-            total = v.sum(axis=1)
-            beta[at] = top + np.log(total)
-            v /= total[:, None]
-            w[at, :k] = v
-        # From here on w holds probabilities.
-        w[np.isneginf(w)] = 0
-        self.ids, self.p, self.left = ids, w.copy(), left
-        np.cumsum(w, axis=1, out=w)
-        w /= w[:, -1:]
-        self.cum = w
+            x, y = int(bounds[lo]), int(bounds[hi])
+            inner, n_arcs = first[lo:hi] - x, sizes[lo:hi]
+            v = w[x:y] + beta[stop[x:y]]
+            top = np.maximum.reduceat(v, inner)
+            v = np.exp(v - np.repeat(top, n_arcs))
+            total = np.add.reduceat(v, inner)
+            beta[places[lo:hi]] = top + np.log(total)
+            self.p[x:y] = v / np.repeat(total, n_arcs)
+        run = np.cumsum(self.p)
+        self.cum = run - np.repeat(run[first] - self.p[first], sizes) if n else run
 
     def sample(self, state: np.ndarray, keys: np.ndarray, salt) -> tuple[np.ndarray, ...]:
-        """A path from each state to its chunk's end: (which, round, state, arc) of its steps, unordered."""
+        """A path from each state to its chunk's end: (which, round, arc) of its steps, unordered."""
         which = np.arange(len(state))
         cur = state.copy()
         out = []
         r = 0
         while len(which):
             u = uniform(keys[which], salt[which], np.full(len(which), r))
-            arc = (self.cum[cur] < u[:, None]).sum(axis=1)
-            np.minimum(arc, self.left[cur] - 1, out=arc)
-            out.append((which, np.full(len(which), r), cur, arc))
-            go = self.left[cur] > arc + 1
-            cur = (cur + arc + 1)[go]
-            which = which[go]
+            arc = self.ptr[cur]
+            last = arc + self.count[cur] - 1
+            go = np.flatnonzero((self.cum[arc] < u) & (arc < last))
+            while len(go):
+                arc[go] += 1
+                a = arc[go]
+                go = go[(self.cum[a] < u[go]) & (a < last[go])]
+            out.append((which, np.full(len(which), r), arc))
+            step = self.chars[arc]
+            more = self.left[cur] > step
+            cur = (cur + step)[more]
+            which = which[more]
             r += 1
         if not out:
             z = np.zeros(0, np.int64)
-            return z, z, z, z
+            return z, z, z
         return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
+def _spelt_bytes(c: np.ndarray) -> np.ndarray:
+    return 1 + (c > 0x7F) + (c > 0x7FF) + (c > 0xFFFF)
+
+
+def _spell(ids: np.ndarray, byte_id: np.ndarray) -> np.ndarray:
+    """``ids`` with every spelt character as its byte pieces."""
+    at = np.flatnonzero(ids >= SPELT)
+    if not len(at):
+        return ids
+    c = ids[at] - SPELT
+    n = np.ones(len(ids), np.int64)
+    n[at] = _spelt_bytes(c)
+    out = np.repeat(ids, n)
+    begin = (np.cumsum(n) - n)[at]
+    own = n[at]
+    inside = np.arange(int(own.sum())) - np.repeat(np.cumsum(own) - own, own)
+    out[np.repeat(begin, own) + inside] = byte_id[np.frombuffer(c.astype("<u4").tobytes().decode("utf-32-le").encode(), np.uint8)]
+    return out
+
+
 def _truncated(mu: np.ndarray, bound, u: np.ndarray) -> np.ndarray:
     """Gumbel values with location ``mu``, given that none exceeds ``bound``."""
     e = np.exp(np.clip(mu - bound, -745, 700))
@@ -225,9 +274,9 @@ def _segments(pieces: Pieces, texts: list[str]) -> tuple[np.ndarray, np.ndarray,
 
 
 class _Path:
-    """One segmentation: states and arcs of its steps, mass before each step, and bounds of the bundles beside it."""
+    """One segmentation: arcs of its steps, mass before each step, and bounds of the bundles beside it."""
 
-    __slots__ = ("state", "arc", "occ", "before", "bound", "shut", "total", "score")
+    __slots__ = ("arc", "occ", "before", "bound", "shut", "total", "score")
 
 
 def batch_samples(pieces: Pieces, texts: list[str], keys: list[int], k: int) -> list[list[tuple[np.ndarray, float, float, float]]]:
@@ -241,35 +290,37 @@ def batch_samples(pieces: Pieces, texts: list[str], keys: list[int], k: int) ->
 
     def walk(docs: np.ndarray, state: np.ndarray, which: np.ndarray, sample: int):
         """Steps for segments ``which`` from ``state``, ordered by segment and round, with the cuts between documents."""
-        o, r, s, a = lat.sample(state, okey[which], number[which] + sample * 1_000_003)
-        order = np.lexsort((r, o))
-        o, s, a = which[o[order]], s[order], a[order]
-        return o, s, a, np.r_[np.searchsorted(o, first[docs]), len(o)]
-
-    def close(docs: np.ndarray, s: np.ndarray, a: np.ndarray, o: np.ndarray, cuts: np.ndarray, open_from: np.ndarray, limit: np.ndarray, sample: int) -> None:
+        o, r, a = lat.sample(state, okey[which], number[which] + sample * 1_000_003)
+        n = np.bincount(o, minlength=len(which))
+        steps = np.empty_like(a)
+        steps[(np.cumsum(n) - n)[o] + r] = a
+        o, a = np.repeat(which, n), steps
+        return o, a, np.r_[np.searchsorted(o, first[docs]), len(o)]
+
+    def close(docs: np.ndarray, a: np.ndarray, o: np.ndarray, cuts: np.ndarray, open_from: np.ndarray, limit: np.ndarray, sample: int) -> None:
         """Paths of all ``docs`` from their steps, with bounds of the bundles beside steps from ``open_from`` on."""
         n = np.diff(cuts)
-        p = lat.p[s, a]
+        p = lat.p[a]
         run = np.cumsum(np.log(p))
         base = np.repeat(np.r_[0.0, run[cuts[1:-1] - 1]], n)
         after = run - base
         before = after - np.log(p)
-        step = np.arange(len(s)) - np.repeat(cuts[:-1], n)
+        step = np.arange(len(a)) - np.repeat(cuts[:-1], n)
         rest = 1 - p
         live = (rest > 1e-12) & (step >= np.repeat(open_from, n))
-        bound = np.full(len(s), -np.inf)
+        bound = np.full(len(a), -np.inf)
         u = uniform(np.repeat(key[docs], n)[live], np.full(int(live.sum()), 77_000 + sample), step[live])
         bound[live] = _truncated(before[live] + np.log(rest[live]), np.repeat(limit, n)[live], u)
         for d, x, y, g in zip(docs.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), limit.tolist(), strict=True):
             q = _Path()
-            q.state, q.arc, q.occ, q.before, q.bound, q.shut, q.total, q.score = s[x:y], a[x:y], o[x:y], before[x:y], bound[x:y], {}, float(after[y - 1]), g
+            q.arc, q.occ, q.before, q.bound, q.shut, q.total, q.score = a[x:y], o[x:y], before[x:y], bound[x:y], {}, float(after[y - 1]), g
             per_doc[d].append(q)
 
     everyone = np.flatnonzero(size > 0)
     if len(everyone):
-        o, s, a, cuts = walk(everyone, lat.starts[occ], np.arange(len(occ)), 0)
+        o, a, cuts = walk(everyone, lat.starts[occ], np.arange(len(occ)), 0)
         top = -np.log(-np.log(uniform(key[everyone], np.full(len(everyone), 55_555))))
-        close(everyone, s, a, o, cuts, np.zeros(len(everyone), np.int64), top, 0)
+        close(everyone, a, o, cuts, np.zeros(len(everyone), np.int64), top, 0)
     floor = np.full(len(texts), -np.inf)
     for sample in range(1, k + 1):
         docs, states, which, heads, limits = [], [], [], [], []
@@ -285,9 +336,10 @@ def batch_samples(pieces: Pieces, texts: list[str], keys: list[int], k: int) ->
             if sample == k:
                 floor[d] = g
                 continue
-            st = int(best.state[t])
-            shut = best.shut.setdefault(t, [int(best.arc[t])])
-            pr = lat.p[st].copy()
+            st = int(lat.src[best.arc[t]])
+            base = int(lat.ptr[st])
+            shut = best.shut.setdefault(t, [int(best.arc[t]) - base])
+            pr = lat.p[base : base + int(lat.count[st])].copy()
             pr[shut] = 0
             c = np.cumsum(pr)
             u = float(uniform(key[d : d + 1], [33_000 + sample])[0])
@@ -298,29 +350,28 @@ def batch_samples(pieces: Pieces, texts: list[str], keys: list[int], k: int) ->
             best.bound[t] = _truncated(np.array([best.before[t] + math.log(rest)]), g, uniform(key[d : d + 1], [44_000 + sample]))[0] if rest > 1e-12 else -np.inf
             here = int(best.occ[t])
             docs.append(d), limits.append(g)
-            heads.append((best.state[: t + 1], np.append(best.arc[:t], arc), best.occ[: t + 1]))
-            if lat.left[st] > arc + 1:
-                states.append(np.array([st + arc + 1])), which.append(np.array([here]))
+            heads.append((np.append(best.arc[:t], base + arc), best.occ[: t + 1]))
+            step = int(lat.chars[base + arc])
+            if lat.left[st] > step:
+                states.append(np.array([st + step])), which.append(np.array([here]))
             follow = np.arange(here + 1, first[d + 1])
             states.append(lat.starts[occ[follow]]), which.append(follow)
         if not docs:
             continue
         ds = np.array(docs)
-        o, s, a, cuts = walk(ds, np.concatenate(states), np.concatenate(which), sample)
-        parts = [[], [], []]
-        for (hs, ha, ho), x, y in zip(heads, cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-            for part, h, f in zip(parts, (hs, ha, ho), (s, a, o), strict=True):
+        o, a, cuts = walk(ds, np.concatenate(states), np.concatenate(which), sample)
+        parts = [[], []]
+        for (ha, ho), x, y in zip(heads, cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            for part, h, f in zip(parts, (ha, ho), (a, o), strict=True):
                 part += [h, f[x:y]]
         grown = np.array([len(h[0]) for h in heads])
-        s2, a2, o2 = (np.concatenate(x) for x in parts)
-        close(ds, s2, a2, o2, np.r_[0, np.cumsum(grown + np.diff(cuts))], grown, np.array(limits), sample)
+        a2, o2 = (np.concatenate(x) for x in parts)
+        close(ds, a2, o2, np.r_[0, np.cumsum(grown + np.diff(cuts))], grown, np.array(limits), sample)
     out = []
     for d, t in enumerate(texts):
         rows = []
         for q in per_doc[d]:
-            ids = lat.ids[q.state, q.arc]
-            if (ids >= SPELT).any():
-                ids = np.array([i for x in ids.tolist() for i in ([x] if x < SPELT else [pieces.byte_id[b] for b in chr(x - SPELT).encode()])], np.int32)
+            ids = _spell(lat.ids[q.arc], pieces.byte_id)
             kappa = float(floor[d])
             inc = 1.0 if kappa == -np.inf else float(-np.expm1(-np.exp(min(50.0, q.total - kappa))))
             rows.append((ids, q.total, q.score, inc))
