@@ -204,18 +204,37 @@ def components(docs: DataFrame, words: int = 3, radius: int = 2) -> DataFrame:
 LANES, BAND = 16, 20
 
 
-def _bands(col, lanes: int, width: int) -> list:
-    out = []
-    for k in range(lanes * 64 // width):
-        low = k * width
-        lane, at = divmod(low, 64)
-        x = _bit_range(col[lane], at, min(width, 64 - at))
+def band_values(fps: np.ndarray, width: int = BAND) -> np.ndarray:
+    """Values of the bands of ``width`` bits, a column each, from fingerprints (rows) of several lanes."""
+    n, lanes = fps.shape
+    out = np.empty((n, lanes * 64 // width), np.int64)
+    for k in range(out.shape[1]):
+        lane, at = divmod(k * width, 64)
+        x = fps[:, lane] >> np.uint64(at)
         if at + width > 64:
-            x = x.bitwiseOR(F.shiftleft(_bit_range(col[lane + 1], 0, at + width - 64), 64 - at))
-        out.append(F.struct(F.lit(k).alias("k"), x.alias("v")))
+            x = x | fps[:, lane + 1] << np.uint64(64 - at)
+        out[:, k] = x & np.uint64((1 << width) - 1)
     return out
 
 
+class Centres:
+    """Members of one shard, in turn: tied to the nearest centre, or made a centre. Only centres are held."""
+
+    def __init__(self, radius: int):
+        self.tree, self.keys = BKTree(radius), []
+
+    def tie(self, key: int, fp: int, agrees=None) -> int | None:
+        """The centre that ``key`` is tied to; None if it is one itself from now on, as it is if ``agrees`` denies the tie."""
+        near = self.tree.near(fp)
+        if near:
+            to = self.keys[min(near, key=lambda k: (self.tree.values[k] ^ fp).bit_count())]
+            if agrees is None or agrees(to, key):
+                return to
+        self.tree.insert(fp)
+        self.keys.append(key)
+        return None
+
+
 def agreement(similarity: float) -> float:
     """Share of SimHash bits on which two sets of equal size and that Jaccard similarity agree on average."""
     cosine = 2 * similarity / (1 + similarity)
@@ -226,32 +245,74 @@ def near_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, slack:
     """(key, group): wide fingerprints of texts, as ``wide_key`` gives them, and the group each belongs to; lone texts are left out.
 
     Bands of bits name shards. In each shard a BK-tree over first fingerprints ties a text to the centre nearest to it, or makes it a centre,
-    so a shard gives a link for each text at most. Links stay if the wide fingerprints agree as often as the similarity asks, less ``slack``.
+    so a shard gives a link for each text at most. This is done within a batch of rows first, where only links that hold count, and only centres travel on, so a large group of near
+    copies reaches its shard as a few rows; there members stream by, sorted, and only centres are held. Links stay if the wide
+    fingerprints agree as often as the similarity asks, less ``slack``.
     """
-    wide = durable(fingerprints(docs.select("doc_id", "text"), words, LANES).groupBy("fps").agg(F.count("*").alias("n"))).select(F.xxhash64("fps").alias("key"), "fps")
+    wide = durable(fingerprints(docs.select("doc_id", "text"), words, LANES).select("fps").distinct().select(F.xxhash64("fps").alias("key"), "fps").sortWithinPartitions("key"))
     radius = int(64 * (1 - agreement(similarity))) + 7
+    most = int(64 * LANES * (1 - agreement(similarity) + slack))
+    shape = ("k", "v", "key", "fp", "centre")
+
+    def rows(*cols) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64(), from_pandas=False) for c in cols], list(shape))
 
-    def centres(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def within_batch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Centres of the batch with their bands; links as rows of band -1, dealt by key."""
+        for b in batches:
+            if not b.num_rows:
+                continue
+            key = b.column(0).to_numpy()
+            fps = b.column(1).flatten().to_numpy().view(np.uint64).reshape(-1, LANES)
+            first, bands = fps[:, 0], band_values(fps)
+            links = set()
+            for k in range(bands.shape[1]):
+                order = np.lexsort((key, bands[:, k]))
+                v = bands[order, k]
+                cuts = np.flatnonzero(np.r_[True, v[1:] != v[:-1], True])
+                goes = np.ones(len(v), bool)
+                for x in np.flatnonzero(np.diff(cuts) > 1):
+                    shard = Centres(radius)
+                    for at in range(cuts[x], cuts[x + 1]):
+                        i = order[at]
+                        to = shard.tie(int(i), int(first[i]), lambda x, y: int(np.bitwise_count(fps[x] ^ fps[y]).sum()) <= most)
+                        if to is not None:
+                            goes[at] = False
+                            links.add((int(key[to]), int(key[i])))
+                kept = order[goes]
+                yield rows(np.full(len(kept), k), v[goes], key[kept], first[kept].view(np.int64), np.zeros(len(kept), np.int64))
+            own = [m for _, m in links]
+            yield rows([-1] * len(own), own, own, [0] * len(own), [c for c, _ in links])
+
+    def across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows come sorted by band, value and key; a shard may go on in the next batch."""
+        now, shard = None, None
         for b in batches:
-            out = []
-            for ms in b.column(0):
-                tree, keys = BKTree(radius), []
-                for m in sorted(ms.as_py(), key=lambda m: m["key"]):
-                    x = m["fp"] & (1 << 64) - 1
-                    near = tree.near(x)
-                    if near:
-                        out.append((keys[min(near, key=lambda k: (tree.values[k] ^ x).bit_count())], m["key"]))
-                    else:
-                        tree.insert(x)
-                        keys.append(m["key"])
+            if not b.num_rows:
+                continue
+            k, v, key, fp, centre = (c.to_numpy() for c in b.columns)
+            done = k < 0
+            out = [(c, m) for c, m in zip(centre[done].tolist(), key[done].tolist(), strict=True)]
+            cuts = np.flatnonzero(np.r_[True, (k[1:] != k[:-1]) | (v[1:] != v[:-1]), True])
+            for x, y in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+                if done[x]:
+                    continue
+                here = (int(k[x]), int(v[x]))
+                if here != now:
+                    if y - x == 1 and y < len(k):
+                        continue
+                    now, shard = here, Centres(radius)
+                for m, f in zip(key[x:y].tolist(), fp[x:y].view(np.uint64).tolist(), strict=True):
+                    to = shard.tie(m, f)
+                    if to is not None:
+                        out.append((to, m))
             yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64())], ["a", "b"])
 
-    banded = wide.select("key", F.col("fps")[0].alias("fp"), F.explode(F.array(*_bands(F.col("fps"), LANES, BAND))).alias("s"))
-    shards = banded.groupBy("s.k", "s.v", F.lit(0).alias("z")).agg(F.collect_list(F.struct("key", "fp")).alias("ms")).where(F.size("ms") > 1)
-    pairs = shards.select("ms").mapInArrow(centres, "a long, b long").distinct()
+    dealt = wide.mapInArrow(within_batch, ", ".join(f"{c} long" for c in shape)).repartition("k", "v").sortWithinPartitions("k", "v", "key")
+    pairs = dealt.mapInArrow(across, "a long, b long").where("a != b").distinct()
     agree = F.aggregate(F.zip_with("fa", "fb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda a, n: a + n)
     fa, fb = wide.select(F.col("key").alias("a"), F.col("fps").alias("fa")), wide.select(F.col("key").alias("b"), F.col("fps").alias("fb"))
-    links = pairs.join(fa, "a").join(fb, "b").where(agree <= int(64 * LANES * (1 - agreement(similarity) + slack))).select("a", "b")
+    links = pairs.join(fa, "a").join(fb, "b").where(agree <= most).select("a", "b")
     return smallest_reachable(links).select(F.col("node").alias("key"), F.col("root").alias("group"))
 
 
