@@ -1,8 +1,8 @@
-"""Near duplicates by SimHash and BK-trees.
+"""Near duplicates: by SimHash and BK-trees, and by exact Jaccard similarity.
 
-Fingerprints within radius r agree in at least one of r + 1 blocks of bits, so a shard is a block and its value, and each shard holds its own tree: children
+SimHash: fingerprints within radius r agree in at least one of r + 1 blocks of bits, so a shard is a block and its value, and each shard holds its own tree: children
 hang by their Hamming distance to the parent, and a search follows only edges within the radius. Shard trees travel by shuffle, not by
-broadcast, since together they grow with the data.
+broadcast, since together they grow with the data. Jaccard: a prefix-filter join of shingle sets.
 """
 
 from __future__ import annotations
@@ -200,120 +200,136 @@ def components(docs: DataFrame, words: int = 3, radius: int = 2) -> DataFrame:
     return fps.join(names, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: For similarity 0.8 on five-word shingles: 16 lanes of 64 bits, 51 bands of 20 bits.
-LANES, BAND = 16, 20
+#: Counters of the sketch that orders shingles, rare before common, and how many of them make a row.
+COUNTERS, BLOCK = 1 << 20, 1 << 12
 
 
-def band_values(fps: np.ndarray, width: int = BAND) -> np.ndarray:
-    """Values of the bands of ``width`` bits, a column each, from fingerprints (rows) of several lanes."""
-    n, lanes = fps.shape
-    out = np.empty((n, lanes * 64 // width), np.int64)
-    for k in range(out.shape[1]):
-        lane, at = divmod(k * width, 64)
-        x = fps[:, lane] >> np.uint64(at)
-        if at + width > 64:
-            x = x | fps[:, lane + 1] << np.uint64(64 - at)
-        out[:, k] = x & np.uint64((1 << width) - 1)
-    return out
+def shingle_sets(docs: DataFrame, words: int, *also: str) -> DataFrame:
+    """Columns ``also`` (longs), key and s: the distinct shingle hashes of the text in order, and a hash of them all."""
+    kinds = ", ".join(f"{c} long" for c in also)
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sets = [np.unique(shingle_hashes(t.as_py().encode(), words)) for t in b.column(0)]
+            ends = np.cumsum([0, *map(len, sets)])
+            flat = np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64)
+            keys = pa.array([_signed(xxhash.xxh64_intdigest(s.tobytes(), SEED)) for s in sets], pa.int64())
+            yield pa.RecordBatch.from_arrays([*b.columns[1:], keys, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int64()))], [*also, "key", "s"])
+
+    return docs.select(text_of().alias("text"), *also).mapInArrow(run, f"{kinds}{', ' if kinds else ''}key long, s array<long>")
+
+
+def _sets_once(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray]]:
+    """(key, set) of rows (key, s), each key once a task."""
+    seen = set()
+    for b in batches:
+        at, flat = b.column(1).offsets.to_numpy(), b.column(1).values.to_numpy().view(np.uint64)
+        for i, key in enumerate(b.column(0).to_pylist()):
+            if key not in seen:
+                seen.add(key)
+                yield key, flat[at[i] : at[i + 1]]
+
+
+def shingle_counts(sets: DataFrame) -> np.ndarray:
+    """How many sets hold shingles of each of COUNTERS classes. Its size does not grow with the data; it only orders shingles, so collisions cost time, never links."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n = np.zeros(COUNTERS, np.int64)
+        for _, s in _sets_once(batches):
+            np.add.at(n, (s % np.uint64(COUNTERS)).astype(np.int64), 1)
+        rows = n.reshape(-1, BLOCK)
+        at = np.flatnonzero(rows.any(axis=1))
+        yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array([rows[i].tobytes() for i in at], pa.binary())], ["block", "n"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = {}
+        for b in batches:
+            for i, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                total[i] = total.get(i, 0) + np.frombuffer(x, np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array([np.minimum(x, (1 << 31) - 1).astype(np.int32).tobytes() for x in total.values()], pa.binary())], ["block", "n"])
 
-class Centres:
-    """Members of one shard, in turn: tied to the nearest centre, or made a centre. Only centres are held."""
+    out = np.zeros((COUNTERS // BLOCK, BLOCK), np.int32)
+    for r in sets.select("key", "s").mapInArrow(count, "block long, n binary").repartition("block").mapInArrow(add, "block long, n binary").collect():
+        out[r["block"]] = np.frombuffer(r["n"], np.int32)
+    return out.ravel()
 
-    def __init__(self, radius: int):
-        self.tree, self.keys = BKTree(radius), []
 
-    def tie(self, key: int, fp: int, agrees=None) -> int | None:
-        """The centre that ``key`` is tied to; None if it is one itself from now on, as it is if ``agrees`` denies the tie."""
-        near = self.tree.near(fp)
-        if near:
-            to = self.keys[min(near, key=lambda k: (self.tree.values[k] ^ fp).bit_count())]
-            if agrees is None or agrees(to, key):
-                return to
-        self.tree.insert(fp)
-        self.keys.append(key)
-        return None
+def shared_prefixes(sets: DataFrame, permille: int) -> DataFrame:
+    """(token, key, n, i): of each set of n shingles, its i-th in the common order, for so many that two sets of that similarity share one; shingles in one prefix only are left out."""
+    counts, names = shingle_counts(sets), ["token", "key", "n", "i"]
+    kind = ", ".join(f"{c} long" for c in names)
 
+    def batch(cols) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names)
 
-def agreement(similarity: float) -> float:
-    """Share of SimHash bits on which two sets of equal size and that Jaccard similarity agree on average."""
-    cosine = 2 * similarity / (1 + similarity)
-    return 1 - float(np.arccos(cosine)) / np.pi
+    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for key, s in _sets_once(batches):
+            n = len(s)
+            if not n:
+                continue
+            p = n - (n * permille + 999) // 1000 + 1
+            token = s[np.lexsort((s, counts[(s % np.uint64(COUNTERS)).astype(np.int64)]))[:p]].view(np.int64)
+            held.append(np.stack([token, np.full(p, key), np.full(p, n), np.arange(p)]))
+            size += p
+            if size > 50_000:
+                yield batch(np.concatenate(held, axis=1))
+                held, size = [], 0
+        if held:
+            yield batch(np.concatenate(held, axis=1))
+
+    def met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows come sorted by token and key. The last one waits for the next batch: ``said`` tells whether it has gone out."""
+        last, said = None, False
+        for b in batches:
+            x = np.stack([c.to_numpy() for c in b.columns])
+            if last is not None:
+                x = np.concatenate([last, x], axis=1)
+            new = np.r_[True, (x[:2, 1:] != x[:2, :-1]).any(axis=0)]
+            x = x[:, new]
+            if not x.shape[1]:
+                continue
+            same = x[0, 1:] == x[0, :-1]
+            out = np.r_[said, same] | np.r_[same, False]
+            goes = out.copy()
+            goes[0] &= not said
+            if goes.any():
+                yield batch(x[:, goes])
+            last, said = x[:, -1:], bool(out[-1])
 
+    dealt = sets.select("key", "s").mapInArrow(prefixes, kind).repartition("token").sortWithinPartitions("token", "key")
+    return dealt.mapInArrow(met, kind)
 
-def near_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, slack: float = 0.02) -> DataFrame:
-    """(key, group): wide fingerprints of texts, as ``wide_key`` gives them, and the group each belongs to; lone texts are left out.
 
-    Bands of bits name shards. In each shard a BK-tree over first fingerprints ties a text to the centre nearest to it, or makes it a centre,
-    so a shard gives a link for each text at most. This is done within a batch of rows first, where only links that hold count, and only centres travel on, so a large group of near
-    copies reaches its shard as a few rows; there members stream by, sorted, and only centres are held. Links stay if the wide
-    fingerprints agree as often as the similarity asks, less ``slack``.
-    """
-    wide = durable(fingerprints(docs.select("doc_id", "text"), words, LANES).select("fps").distinct().select(F.xxhash64("fps").alias("key"), "fps").sortWithinPartitions("key"))
-    radius = int(64 * (1 - agreement(similarity))) + 7
-    most = int(64 * LANES * (1 - agreement(similarity) + slack))
-    shape = ("k", "v", "key", "fp", "centre")
+def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
+    """(key, group): the components of "Jaccard similarity of the shingle sets is at least ``similarity``", from rows (key, s); lone sets are left out.
 
-    def rows(*cols) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64(), from_pandas=False) for c in cols], list(shape))
-
-    def within_batch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Centres of the batch with their bands; links as rows of band -1, dealt by key."""
-        for b in batches:
-            if not b.num_rows:
-                continue
-            key = b.column(0).to_numpy()
-            fps = b.column(1).flatten().to_numpy().view(np.uint64).reshape(-1, LANES)
-            first, bands = fps[:, 0], band_values(fps)
-            links = set()
-            for k in range(bands.shape[1]):
-                order = np.lexsort((key, bands[:, k]))
-                v = bands[order, k]
-                cuts = np.flatnonzero(np.r_[True, v[1:] != v[:-1], True])
-                goes = np.ones(len(v), bool)
-                for x in np.flatnonzero(np.diff(cuts) > 1):
-                    shard = Centres(radius)
-                    for at in range(cuts[x], cuts[x + 1]):
-                        i = order[at]
-                        to = shard.tie(int(i), int(first[i]), lambda x, y: int(np.bitwise_count(fps[x] ^ fps[y]).sum()) <= most)
-                        if to is not None:
-                            goes[at] = False
-                            links.add((int(key[to]), int(key[i])))
-                kept = order[goes]
-                yield rows(np.full(len(kept), k), v[goes], key[kept], first[kept].view(np.int64), np.zeros(len(kept), np.int64))
-            own = [m for _, m in links]
-            yield rows([-1] * len(own), own, own, [0] * len(own), [c for c, _ in links])
-
-    def across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Rows come sorted by band, value and key; a shard may go on in the next batch."""
-        now, shard = None, None
-        for b in batches:
-            if not b.num_rows:
+    Such sets share a shingle among their rarest ones, so all pairs that share one are candidates, and each is held against the sets themselves. What is already
+    tied needs no test: first every set meets one centre of each shingle it shares, twice with other centres, so a group of m near copies costs
+    about m tests; then all candidates that are still in different components are tested. No link is lost.
+    """
+    t = round(similarity * 1000)
+    shared = durable(shared_prefixes(sets, t))
+    held = durable(sets.select("key", "s").join(shared.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"]))
+    #: Sizes allow the similarity, and so do the places if this is the first shingle in common.
+    may = (F.least(F.col("n") - F.col("i"), F.col("n2") - F.col("i2")) * (1000 + t) >= t * (F.col("n") + F.col("n2"))) & (F.least("n", "n2") * 1000 >= t * F.greatest("n", "n2")) & (F.col("c") != F.col("c2"))
+    a, b = held.select(F.col("key").alias("a"), F.col("s").alias("sa")), held.select(F.col("key").alias("b"), F.col("s").alias("sb"))
+    links, groups = None, None
+    for seed in (1, 2, None):
+        at = shared.withColumn("c", F.col("key")) if groups is None else shared.join(groups, "key", "left").withColumn("c", F.coalesce("group", "key")).drop("group")
+        mixed = at.groupBy("token").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.min(F.struct(F.xxhash64(F.lit(seed), "key"), F.col("key").alias("key2"), F.col("n").alias("n2"), F.col("i").alias("i2"), F.col("c").alias("c2"))).alias("m")).where("lo != hi")
+        other = mixed.select("token", "m.key2", "m.n2", "m.i2", "m.c2") if seed else at.join(mixed.select("token"), "token", "left_semi").select("token", *(F.col(c).alias(c + "2") for c in ("key", "n", "i", "c")))
+        once = F.lit(True) if seed else F.col("key") < F.col("key2")
+        pairs = durable(at.join(other, "token").where(may & once).select(F.least("key", "key2").alias("a"), F.greatest("key", "key2").alias("b")).distinct())
+        if pairs.isEmpty():
+            if seed:
                 continue
-            k, v, key, fp, centre = (c.to_numpy() for c in b.columns)
-            done = k < 0
-            out = [(c, m) for c, m in zip(centre[done].tolist(), key[done].tolist(), strict=True)]
-            cuts = np.flatnonzero(np.r_[True, (k[1:] != k[:-1]) | (v[1:] != v[:-1]), True])
-            for x, y in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-                if done[x]:
-                    continue
-                here = (int(k[x]), int(v[x]))
-                if here != now:
-                    if y - x == 1 and y < len(k):
-                        continue
-                    now, shard = here, Centres(radius)
-                for m, f in zip(key[x:y].tolist(), fp[x:y].view(np.uint64).tolist(), strict=True):
-                    to = shard.tie(m, f)
-                    if to is not None:
-                        out.append((to, m))
-            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64())], ["a", "b"])
-
-    dealt = wide.mapInArrow(within_batch, ", ".join(f"{c} long" for c in shape)).repartition("k", "v").sortWithinPartitions("k", "v", "key")
-    pairs = dealt.mapInArrow(across, "a long, b long").where("a != b").distinct()
-    agree = F.aggregate(F.zip_with("fa", "fb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda a, n: a + n)
-    fa, fb = wide.select(F.col("key").alias("a"), F.col("fps").alias("fa")), wide.select(F.col("key").alias("b"), F.col("fps").alias("fb"))
-    links = pairs.join(fa, "a").join(fb, "b").where(agree <= most).select("a", "b")
-    return smallest_reachable(links).select(F.col("node").alias("key"), F.col("root").alias("group"))
+            break
+        both = F.size(F.array_intersect("sa", "sb"))
+        found = durable(pairs.join(a, "a").join(b, "b").where(both * (1000 + t) >= t * (F.size("sa") + F.size("sb"))).select("a", "b"))
+        links = found if links is None else links.unionByName(found)
+        groups = durable(smallest_reachable(links).select(F.col("node").alias("key"), F.col("root").alias("group")))
+    return groups if groups is not None else sets.sparkSession.createDataFrame([], "key long, group long")
 
 
 def keep_one(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -322,9 +338,9 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFr
     Texts without any word are one group. Repeated rows count as copies.
     """
     cols = docs.columns
-    keyed = fingerprints(docs.select("doc_id", "text"), words, LANES).select("doc_id", F.xxhash64("fps").alias("key")).distinct()
-    keyed = durable(keyed)
-    groups = near_groups(docs, words, similarity)
+    sets = durable(shingle_sets(docs.select("doc_id", "text"), words, "doc_id"))
+    keyed = sets.select("doc_id", "key").distinct()
+    groups = near_groups(sets, similarity)
     low = keyed.join(groups, "key", "left").groupBy(F.coalesce("group", "key").alias("g")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "key")).alias("m")).select(F.col("m.doc_id").alias("_first_id"))
     kept = docs.join(low, docs["doc_id"].eqNullSafe(low["_first_id"]), "left_semi")
     return kept.dropDuplicates(["doc_id"]).select(*cols)

@@ -319,3 +319,25 @@ def test_pipeline_stages(spark, docs):
         assert out.columns == d.columns
         d = out.cache()
     assert cp.STAGES[-1][1](spark, d, "").where("NOT round_trip").isEmpty()
+
+
+def jaccard(a, b):
+    x, y = (set(simhash.shingle_hashes(t.encode(), 5).tolist()) for t in (a, b))
+    return len(x & y) / len(x | y)
+
+
+def test_near_copies_with_a_shared_passage_all_meet(spark):
+    rng = random.Random(12)
+    word = lambda: f"{rng.choice(WORDS)}{rng.randint(0, 5000)}"
+    passage, out = [word() for _ in range(300)], []
+    for i in range(150):
+        own = [word() for _ in range(110)]
+        near = list(own)
+        for k in range(5, 110, 18):
+            near[k] = word()
+        out += [(2 * i, " ".join(passage + own)), (2 * i + 1, " ".join(passage + near))]
+    assert all(0.8 <= jaccard(out[2 * i][1], out[2 * i + 1][1]) < 0.87 for i in range(150))
+    many = sum(jaccard(out[0][1], t) >= 0.8 for _, t in out)
+    assert many == 2
+    left = {r["doc_id"] for r in simhash.keep_one(spark.createDataFrame(out, "doc_id long, text string").repartition(6)).collect()}
+    assert left == set(range(0, 300, 2))
