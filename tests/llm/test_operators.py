@@ -341,3 +341,17 @@ def test_near_copies_with_a_shared_passage_all_meet(spark):
     assert many == 2
     left = {r["doc_id"] for r in simhash.keep_one(spark.createDataFrame(out, "doc_id long, text string").repartition(6)).collect()}
     assert left == set(range(0, 300, 2))
+
+
+def test_texts_below_the_similarity_stay(spark):
+    rng = random.Random(13)
+    word = lambda: f"{rng.choice(WORDS)}{rng.randint(0, 5000)}"
+    out = []
+    for i in range(60):
+        own = [word() for _ in range(200)]
+        other = list(own)
+        for k in range(4, 200, 33):
+            other[k] = word()
+        out += [(2 * i, " ".join(own)), (2 * i + 1, " ".join(other))]
+    assert all(0.7 <= jaccard(out[2 * i][1], out[2 * i + 1][1]) < 0.8 for i in range(60))
+    assert simhash.keep_one(spark.createDataFrame(out, "doc_id long, text string")).count() == 120
