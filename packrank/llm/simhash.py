@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, smallest_reachable, text_of
+from .common import brought_back, durable, set_aside, smallest_reachable, text_of
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 SEED = 42
@@ -333,14 +333,15 @@ def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
-    """One row of each near-duplicate group: the one with the smallest doc_id (null last). All columns stay.
+    """One row of each near-duplicate group: the one with the smallest doc_id (null last), then the smallest hash of its text and of the whole row. All columns stay.
 
     Texts without any word are one group. Repeated rows count as copies.
     """
-    cols = docs.columns
-    sets = durable(shingle_sets(docs.select("doc_id", "text"), words, "doc_id"))
-    keyed = sets.select("doc_id", "key").distinct()
+    packed = set_aside(docs, "doc_id", "text").withColumn("_t", F.xxhash64(text_of())).withColumn("_r", F.xxhash64("doc_id", "text", F.to_json(F.struct("_rest"))))
+    sets = durable(shingle_sets(packed, words, "doc_id", "_t", "_r"))
     groups = near_groups(sets, similarity)
-    low = keyed.join(groups, "key", "left").groupBy(F.coalesce("group", "key").alias("g")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "key")).alias("m")).select(F.col("m.doc_id").alias("_first_id"))
-    kept = docs.join(low, docs["doc_id"].eqNullSafe(low["_first_id"]), "left_semi")
-    return kept.dropDuplicates(["doc_id"]).select(*cols)
+    rows = sets.select("doc_id", "_t", "_r", "key").distinct().join(groups, "key", "left")
+    low = rows.groupBy(F.coalesce("group", "key").alias("_g")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "_t", "_r")).alias("m")).select("_g", F.col("m.doc_id").alias("_i"), F.col("m._t").alias("_mt"), F.col("m._r").alias("_mr"))
+    # Only equal rows meet the same winner.
+    kept = packed.join(low, packed["doc_id"].eqNullSafe(low["_i"]) & (F.col("_t") == F.col("_mt")) & (F.col("_r") == F.col("_mr")), "inner").dropDuplicates(["_g"])
+    return kept.select(*brought_back(docs, "doc_id", "text"))

@@ -355,3 +355,11 @@ def test_texts_below_the_similarity_stay(spark):
         out += [(2 * i, " ".join(own)), (2 * i + 1, " ".join(other))]
     assert all(0.7 <= jaccard(out[2 * i][1], out[2 * i + 1][1]) < 0.8 for i in range(60))
     assert simhash.keep_one(spark.createDataFrame(out, "doc_id long, text string")).count() == 120
+
+
+def test_keep_one_by_group_not_by_id(spark):
+    rng = random.Random(14)
+    a, b, c, d = (prose(rng, 80) for _ in range(4))
+    out = [(None, a, 1), (None, b, 1), (None, a, 1), (7, c, 1), (7, d, 1), (7, d, 2), (8, d, 1), (None, c, 1)]
+    got = [(r["doc_id"], r["text"]) for r in simhash.keep_one(spark.createDataFrame(out, "doc_id long, text string, n int").repartition(3)).collect()]
+    assert sorted(got, key=str) == sorted([(None, a), (None, b), (7, c), (7, d)], key=str)
