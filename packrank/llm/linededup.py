@@ -55,6 +55,32 @@ def drop_repeated_runs(docs: DataFrame, min_lines: int = 2, window: int = 2) ->
     return out.select(*brought_back(docs, "doc_id", "text"), F.size("_k").alias("n_runs"), F.coalesce(F.size("_gone"), F.lit(0)).alias("n_removed"))
 
 
+
+def line_pairs(docs: DataFrame) -> DataFrame:
+    """``docs`` with ``_l``, the lines, and ``_p``: array of structs (k, e, s) of neighbouring lines with a word, from line k to line e, blank lines between included."""
+    d = docs.withColumn("_l", F.split(text_of(), "\n", -1)).withColumn("_w", F.filter(F.sequence(F.lit(1), F.size("_l")), lambda i: F.col("_l")[i - 1].rlike(WORD_CHAR)))
+    end = lambda j: F.col("_w")[j + 1]
+    return d.withColumn("_p", F.transform(F.slice("_w", F.lit(1), F.greatest(F.size("_w") - 1, F.lit(0))), lambda k, j: F.struct(k.alias("k"), end(j).alias("e"), F.array_join(F.slice("_l", k, end(j) - k + 1), "\n").alias("s")))).drop("_w")
+
+
+def drop_repeated_passages(docs: DataFrame) -> DataFrame:
+    """``docs`` with every repeated passage of two or more lines removed from ``text``, wherever it lies.
+
+    Such a passage is a chain of repeated pairs of neighbouring lines, so no cuts are needed: a line goes if a pair with it has an earlier place (smaller doc_id, null last,
+    then earlier in the text). The earliest copy of a line never goes. Pairs are compared by bytes; a digest that stands for two pairs is left alone.
+    Rows with equal doc_id and text are treated alike. A single line that repeats between other neighbours stays. Null text stays null; a text of which nothing is left becomes empty.
+    """
+    pairs = line_pairs(docs.select("doc_id", "text")).select(F.coalesce("doc_id", F.lit(MAX_LONG)).alias("d"), F.xxhash64(text_of()).alias("v"), F.explode("_p").alias("c"))
+    pairs = pairs.select("d", "v", F.col("c.k").alias("k"), F.col("c.e").alias("e"), F.md5("c.s").alias("g"), F.col("c.s").alias("s"))
+    first = pairs.groupBy("g", "s").agg(F.count("*").alias("n"), F.min(F.struct("d", "v", "k")).alias("at")).groupBy("g").agg(F.count("*").alias("texts"), F.sum("n").alias("n"), F.min("at").alias("at")).where("texts = 1 AND n > 1").select("g", "at")
+    gone = pairs.drop("s").join(first, "g").where(F.struct("d", "v", "k") != F.col("at")).groupBy("d", "v").agg(F.flatten(F.collect_set(F.sequence("k", "e"))).alias("_gone"))
+    keyed = set_aside(docs, "doc_id", "text").withColumn("_d", F.coalesce("doc_id", F.lit(MAX_LONG))).withColumn("_v", F.xxhash64(text_of()))
+    out = keyed.join(gone.select(F.col("d").alias("_d"), F.col("v").alias("_v"), "_gone"), ["_d", "_v"], "left").withColumn("_l", F.split(text_of(), "\n", -1))
+    kept = F.array_join(F.transform(F.array_except(F.sequence(F.lit(1), F.size("_l")), "_gone"), lambda i: F.col("_l")[i - 1]), "\n")
+    out = out.withColumn("_kept", F.when(F.col("_gone").isNull(), F.col("text")).otherwise(kept)).withColumn("text", F.col("_kept"))
+    return out.select(*brought_back(docs, "doc_id", "text"))
+
+
 DEDUP_SQL = r"""
 WITH l AS (SELECT doc_id, text, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
 h AS (SELECT *, list_transform(ls, lambda x: md5(x)) AS hs FROM l),

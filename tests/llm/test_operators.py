@@ -363,3 +363,28 @@ def test_keep_one_by_group_not_by_id(spark):
     out = [(None, a, 1), (None, b, 1), (None, a, 1), (7, c, 1), (7, d, 1), (7, d, 2), (8, d, 1), (None, c, 1)]
     got = [(r["doc_id"], r["text"]) for r in simhash.keep_one(spark.createDataFrame(out, "doc_id long, text string, n int").repartition(3)).collect()]
     assert sorted(got, key=str) == sorted([(None, a), (None, b), (7, c), (7, d)], key=str)
+
+
+def test_pipeline_removes_passages_wherever_they_lie(spark, docs, empty):
+    import corpus_pipeline as cp
+
+    rng = random.Random(15)
+    passages = [[prose(rng, 30) for _ in range(2)] for _ in range(40)]
+    out = [(i, "\n".join([prose(rng, 9) for _ in range(i % 4)] + passages[i % 40] + [prose(rng, 9) for _ in range(i % 3)])) for i in range(80)]
+    single = prose(rng, 60)
+    out += [(100 + i, prose(rng, 9) + "\n" + single + "\n\n" + prose(rng, 9)) for i in range(3)]
+    out += [(200, "a b\n\nc d\na b\n\nc d"), (None, "a b\n\nc d\nlast"), (201, "a b\n\n\nc d"), (202, None), (203, ""), (204, "x y\nx y\nx y")]
+    place, gone = {}, set()
+    for d, t in sorted(out, key=lambda r: (r[0] is None, r[0] or 0)):
+        ls = (t or "").split("\n")
+        w = [i for i, x in enumerate(ls) if x.strip()]
+        for i, j in zip(w, w[1:], strict=False):
+            if place.setdefault("\n".join(ls[i : j + 1]), (d, i)) != (d, i):
+                gone |= {(d, k) for k in range(i, j + 1)}
+    want = [(d, t if t is None else "\n".join(x for i, x in enumerate(t.split("\n")) if (d, i) not in gone)) for d, t in out]
+    got = cp.drop_lines(spark, spark.createDataFrame(out, "doc_id long, text string").repartition(4), "")
+    same(got, want)
+    left = dict(want)
+    assert all(passages[i][0] in left[i] and passages[i][0] not in left[40 + i] and passages[i][1] not in left[40 + i] for i in range(40))
+    assert all(single in left[100 + i] for i in range(3))
+    assert cp.drop_lines(spark, docs, "").columns == docs.columns and cp.drop_lines(spark, empty, "").count() == 0
