@@ -79,7 +79,8 @@ def page_corpus(spark: SparkSession, sf_dir: str) -> Corpus:
 
 
 def conversation_corpus(spark: SparkSession, sf_dir: str) -> Corpus:
-    c = load_table(spark, sf_dir, "conversations").withColumn("doc_id", F.col("conv_id") * 1000 + F.col("turn"))
+    """Turns; a document id is a 64-bit hash of conversation and turn, so a conversation may have any number of turns."""
+    c = load_table(spark, sf_dir, "conversations").withColumn("doc_id", F.xxhash64("conv_id", "turn"))
     counts = term_counts(c)
     m = c.select(F.lit("conversation").alias("etype"), "doc_id", F.col("conv_id").alias("entity_id")).union(c.select(F.lit("role"), "doc_id", word_id(F.col("role")))).distinct()
     return Corpus(("conversation", "role"), relevance(counts, "tf"), m, c.select(F.col("conv_id").alias("e_1"), word_id(F.col("role")).alias("e_2")).distinct())

@@ -91,3 +91,14 @@ def test_stream_equals_batch(spark, tmp_path):
     q = ev.each_snapshot(ev.window_scores(ev.read_events(spark, str(tmp_path / "in")), late="400 days"), str(tmp_path / "cp"), lambda df, i: got.extend(map(tuple, df.collect())))
     q.awaitTermination(60)
     assert set(got) <= set(map(tuple, ev.window_scores(src).collect()))
+
+
+def test_turns_of_long_conversations_stay_apart(spark, tmp_path):
+    from packrank.sources.others import conversation_corpus
+
+    rows = [(c, t, "user", "the and") for c in (1, 2) for t in (0, 7, 1000, 1007)]
+    local(spark, rows, "conv_id long, turn long, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    c = conversation_corpus(spark, str(tmp_path))
+    assert {r["impact"] for r in c.postings.collect()} == {1} and c.postings.count() == 16
+    seen = c.mentions.where("etype = 'conversation'")
+    assert seen.select("doc_id").distinct().count() == seen.count() == 8
