@@ -60,7 +60,7 @@ def line_pairs(docs: DataFrame) -> DataFrame:
     """``docs`` with ``_l``, the lines, and ``_p``: array of structs (k, e, s) of neighbouring lines with a word, from line k to line e, blank lines between included."""
     d = docs.withColumn("_l", F.split(text_of(), "\n", -1)).withColumn("_w", F.filter(F.sequence(F.lit(1), F.size("_l")), lambda i: F.col("_l")[i - 1].rlike(WORD_CHAR)))
     end = lambda j: F.col("_w")[j + 1]
-    return d.withColumn("_p", F.transform(F.slice("_w", F.lit(1), F.greatest(F.size("_w") - 1, F.lit(0))), lambda k, j: F.struct(k.alias("k"), end(j).alias("e"), F.array_join(F.slice("_l", k, end(j) - k + 1), "\n").alias("s")))).drop("_w")
+    return d.withColumn("_p", F.transform(F.slice("_w", F.lit(1), F.greatest(F.size("_w") - 1, F.lit(0))), lambda k, j: F.struct(k.alias("k"), end(j).alias("e"), F.array_join(F.transform(F.sequence(k, end(j)), lambda x: F.col("_l")[x - 1]), "\n").alias("s")))).drop("_w")
 
 
 def drop_repeated_passages(docs: DataFrame) -> DataFrame:
