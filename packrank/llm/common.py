@@ -39,10 +39,12 @@ def brought_back(docs: DataFrame, *keep: str) -> list:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by ``spark.checkpoint.dir``; only where that is unset (tests) a folder of our own."""
+    """The folder named by ``spark.checkpoint.dir``. Where that is unset, a folder of our own on a local master (tests); on a cluster, whose machines would not see it, an error."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     own = getattr(spark, "_packrank_shared", None)
     if own is None:
         own = tempfile.mkdtemp(prefix="packrank-")

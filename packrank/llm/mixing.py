@@ -13,6 +13,8 @@ from pyspark.sql import functions as F
 from .common import WORD_CHAR, brought_back, durable, set_aside, text_of
 
 WEIGHTS = (3, 1, 2)
+#: A shard is written by so many tasks that each sorts about this many words at most (128 MB of text).
+WORDS_IN_TASK = 20_000_000
 
 
 def sized(docs: DataFrame, seed: int = 7, digits: int = 3) -> DataFrame:
@@ -153,7 +155,9 @@ def mix(docs: DataFrame, seed: int = 7, levels: int = 4, digits: int = 3, weight
     rows = c.where("_copies > 0").join(where, F.col("source").eqNullSafe(F.col("_src")) & (F.col("_block") == F.col("_blk")))
     rows = rows.withColumn("_p", F.explode(F.slice("_places", F.lit(1), F.col("_copies"))))
     order = F.xxhash64(F.lit(seed), F.col("_p.copy"), F.col("_perm"))
-    return rows.withColumn("_shard", F.col("_p.shard")).withColumn("_o", order).repartition("_shard", F.pmod(F.col("_o"), F.lit(16))).sortWithinPartitions("_shard", "_o", "doc_id").select(*brought_back(docs, "doc_id", "source", "text"), F.col("_shard").alias("mix_shard"))
+    taken = b.agg(F.sum(F.col("words") * (F.col("_full") + 1))).first()[0] or 0
+    salts = max(1, -(-taken // (WORDS_IN_TASK << levels)))
+    return rows.withColumn("_shard", F.col("_p.shard")).withColumn("_o", order).repartition("_shard", F.pmod(F.col("_o"), F.lit(salts))).sortWithinPartitions("_shard", "_o", "doc_id").select(*brought_back(docs, "doc_id", "source", "text"), F.col("_shard").alias("mix_shard"))
 
 
 def report(docs: DataFrame, seed: int = 7, levels: int = 4, digits: int = 3, weights=WEIGHTS) -> DataFrame:

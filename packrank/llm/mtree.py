@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 #: Rows of a block (one tree), rows of a leaf page, queries handed to a block at once.
-BLOCK, PAGE, QUERIES = 8192, 64, 4096
+BLOCK, PAGE, QUERIES = 8192, 256, 4096
 
 
 def integer_vectors(df: DataFrame, scale: int = 256) -> DataFrame:
@@ -124,7 +124,7 @@ class MTree:
 
 
 def top_inner(vectors: DataFrame, queries: DataFrame, k: int = 5, block: int = BLOCK, queries_at_once: int = QUERIES) -> DataFrame:
-    """query_id, rank, vec_id, score: each query's k best rows other than itself, all if there are fewer.
+    """query_id, rank, vec_id, score: each query's k best rows other than itself, all if there are fewer. Vectors meet those of their own length only.
 
     Rows are dealt into blocks by a hash and each block meets the queries a batch at a time, so no task holds more than a block and a batch. A block's tree is built
     by the task that searches it, so a lost executor costs that task alone. Repeated ids with other vectors count as rows of their own.
@@ -137,13 +137,15 @@ def top_inner(vectors: DataFrame, queries: DataFrame, k: int = 5, block: int = B
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         out = []
         if len(left) and len(right):
-            wide = {len(x) for x in left.v} | {len(x) for x in right.v}
-            if len(wide) > 1:
-                raise ValueError("vectors differ in length")
             left = left.sort_values("vec_id", kind="stable")
-            tree = MTree(left.vec_id.to_numpy(), np.stack(left.v.to_numpy()))
-            for i, x in zip(right.vec_id, right.v, strict=True):
-                out += [(i, j, s) for s, j in tree.search(np.asarray(x), k, i)]
+            for wide, rows in left.groupby(left.v.map(len)):
+                asked = right[right.v.map(len) == wide]
+                if not wide or not len(asked):
+                    out += [(i, j, 0) for i in asked.vec_id for j in [x for x in rows.vec_id if x != i][:k]]
+                    continue
+                tree = MTree(rows.vec_id.to_numpy(), np.stack(rows.v.to_numpy()))
+                for i, x in zip(asked.vec_id, asked.v, strict=True):
+                    out += [(i, j, s) for s, j in tree.search(np.asarray(x), k, i)]
         return pd.DataFrame(out, columns=["query_id", "vec_id", "score"]).astype("int64")
 
     found = v.groupBy("b", "c").cogroup(q.groupBy("b", "c")).applyInPandas(run, "query_id long, vec_id long, score long")

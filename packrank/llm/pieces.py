@@ -78,13 +78,14 @@ class Pieces:
                 self.first_text[t] = i
         self.longest = max(by_len)
         #: Neighbouring characters that some piece holds; a place between any others is crossed by no piece, and lattices are cut there.
-        self.pairs = np.zeros(1 << 22, bool)
+        self.pairs = np.zeros(1 << 20, bool)
         for rows in by_len.values():
             for _, i in rows:
                 cp = np.frombuffer(self.texts[i].decode().encode("utf-32-le"), np.uint32)
                 self.pairs[self.pair_slot(cp[:-1], cp[1:])] = True
         self.tables = {}
-        self.sieve_bits = 22
+        #: Sieves of 256 KB for each length stay in a core's cache; a false hit costs a look-up, never a wrong piece.
+        self.sieve_bits = 18
         for n_chars, rows in by_len.items():
             rows.sort()
             hs = np.array([h for h, _ in rows], np.uint64)
@@ -105,7 +106,7 @@ class Pieces:
     @staticmethod
     def pair_slot(a: np.ndarray, b: np.ndarray) -> np.ndarray:
         with np.errstate(over="ignore"):
-            return (a.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + b.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) >> np.uint64(42)
+            return (a.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + b.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) >> np.uint64(44)
 
     def _hash(self, t: str) -> int:
         up, _ = _tables(64)
@@ -190,6 +191,15 @@ class Lattices:
             total = np.add.reduceat(v, inner)
             beta[places[lo:hi]] = top + np.log(total)
             self.p[x:y] = v / np.repeat(total, n_arcs)
+        #: Mass of all other arcs of the place, summed without them so that it keeps its digits where it is tiny.
+        self.other = 1 - self.p
+        small = np.flatnonzero(self.other < 1e-6)
+        own = self.src[small]
+        n_arcs = self.count[own]
+        if len(small):
+            inner = np.cumsum(n_arcs) - n_arcs
+            every = np.arange(int(n_arcs.sum())) - np.repeat(inner - self.ptr[own], n_arcs)
+            self.other[small] = np.add.reduceat(np.where(every == np.repeat(small, n_arcs), 0.0, self.p[every]), inner)
         run = np.cumsum(self.p)
         self.cum = run - np.repeat(run[first] - self.p[first], sizes) if n else run
 
@@ -306,8 +316,8 @@ def batch_samples(pieces: Pieces, texts: list[str], keys: list[int], k: int) ->
         after = run - base
         before = after - np.log(p)
         step = np.arange(len(a)) - np.repeat(cuts[:-1], n)
-        rest = 1 - p
-        live = (rest > 1e-12) & (step >= np.repeat(open_from, n))
+        rest = lat.other[a]
+        live = (rest > 0) & (step >= np.repeat(open_from, n))
         bound = np.full(len(a), -np.inf)
         u = uniform(np.repeat(key[docs], n)[live], np.full(int(live.sum()), 77_000 + sample), step[live])
         bound[live] = _truncated(before[live] + np.log(rest[live]), np.repeat(limit, n)[live], u)
@@ -347,7 +357,7 @@ def batch_samples(pieces: Pieces, texts: list[str], keys: list[int], k: int) ->
             shut.append(arc)
             pr[arc] = 0
             rest = float(pr.sum())
-            best.bound[t] = _truncated(np.array([best.before[t] + math.log(rest)]), g, uniform(key[d : d + 1], [44_000 + sample]))[0] if rest > 1e-12 else -np.inf
+            best.bound[t] = _truncated(np.array([best.before[t] + math.log(rest)]), g, uniform(key[d : d + 1], [44_000 + sample]))[0] if rest > 0 else -np.inf
             here = int(best.occ[t])
             docs.append(d), limits.append(g)
             heads.append((np.append(best.arc[:t], base + arc), best.occ[: t + 1]))
@@ -391,7 +401,7 @@ def pieces_of(path: str = MODEL) -> Pieces:
 
 
 #: Characters of text handled at once in a worker.
-AT_ONCE = 500_000
+AT_ONCE = 240_000
 
 
 def _groups(texts: list[str]) -> Iterator[tuple[int, int]]:

@@ -8,14 +8,16 @@ from __future__ import annotations
 
 import math
 import re
+from bisect import bisect_left
 from collections.abc import Iterator
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, text_of
+from .common import brought_back, durable, set_aside, text_of
 
 KINDS = ("email", "ip", "card", "phone", "secret")
 
@@ -149,14 +151,19 @@ def find_spans(t: str) -> list[tuple[int, int, int, int, bool]]:
         more += [(4, m.start(1), m.end(1)) for m in _SECRET.finditer(t)]
     more += [(3, m.start(), m.end()) for m in _LOCALPHONE.finditer(t)]
     out = [(k, s, e, labels(t, k, s, e, True), True) for k, spans in base for s, e in spans]
-    taken = [(k, s, e) for k, s, e, _, _ in out]
-    for k, s, e in more:
-        if all(e <= a or b <= s for j, a, b in taken if j == k or (j == 3 and k == 3)) and not any(j in (2, 3) and k in (2, 3) and s < b and a < e for j, a, b in taken):
-            out.append((k, s, e, labels(t, k, s, e, False), False))
+    if more:
+        # Cards and phones are both digits and may not overlap each other either. Spans of a group in order, so an overlap can only be with a neighbour.
+        taken = {g: sorted((s, e) for k, s, e, _, _ in out if (2 if k == 3 else k) == g) for g in {2 if k == 3 else k for k, _, _ in more}}
+        reach = {g: list(accumulate((e for _, e in xs), max)) for g, xs in taken.items()}
+        for k, s, e in more:
+            g = 2 if k == 3 else k
+            i = bisect_left(taken[g], (e, -1))
+            if not i or reach[g][i - 1] <= s:
+                out.append((k, s, e, labels(t, k, s, e, False), False))
     return sorted(out)
 
 
-_SPANS = "doc_id long, spans array<struct<k:int,s:int,e:int,code:int,base:boolean>>"
+_SPANS = "doc_id long, v long, spans array<struct<k:int,s:int,e:int,code:int,base:boolean>>"
 
 
 def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -164,7 +171,7 @@ def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     names = ("k", "s", "e", "code", "base")
     for b in batches:
         spans = [[dict(zip(names, x, strict=True)) for x in find_spans(t.as_py())] for t in b.column(1)]
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(spans, kind)], ["doc_id", "spans"])
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(spans, kind)], ["doc_id", "v", "spans"])
 
 
 def fit_labelers(counts: list[tuple[tuple[int, ...], int]], rounds: int = 50) -> tuple[float, list[float]]:
@@ -219,37 +226,38 @@ def train(counts: list[tuple[int, int]], steps: int = 25, ridge: float = 1.0) ->
 
 
 def detect(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """doc_id and spans (array of kind, start, end, base), in code points, for each row. Null text is empty.
+    """doc_id, v (hash of the text) and spans (array of kind, start, end, base), in code points, for each row. Null text is empty.
 
     Texts are read once; their spans are written and the votes on them counted, which gives a few hundred rows to fit on whatever the input.
     """
-    found = durable(docs.select("doc_id", text_of().alias("text")).mapInArrow(_extract, _SPANS))
+    found = durable(docs.select("doc_id", text_of().alias("text"), F.xxhash64(text_of()).alias("v")).mapInArrow(_extract, _SPANS))
     counts = [(r["code"], r["count"]) for r in found.select(F.explode("spans").alias("x")).groupBy("x.code").count().collect()]
     kept = [c for c, p in train(counts).items() if p >= threshold]
-    return found.select("doc_id", F.filter("spans", lambda x: x["base"] | x["code"].isin(kept)).alias("spans"))
+    return found.select("doc_id", "v", F.filter("spans", lambda x: x["base"] | x["code"].isin(kept)).alias("spans"))
 
 
 def masked(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """``docs`` with spans in the text replaced by their kind in angle brackets. Rows join on doc_id and the text's hash."""
-    cols = docs.columns
-    keyed = docs.withColumn("_v", F.xxhash64(text_of()))
-    spans = detect(docs, threshold).select(F.col("doc_id").alias("_d"), F.explode("spans").alias("x")).groupBy("_d").agg(F.sort_array(F.collect_set("x")).alias("_x"))
-    j = keyed.join(spans, F.col("doc_id").eqNullSafe(F.col("_d")), "left").drop("_d", "_v")
+    """``docs`` with spans in the text replaced by their kind in angle brackets; of overlapping ones the first counts. Rows join on doc_id and the text's hash, so a row gets the spans of
+    its own text only, whatever rows share its id. Equal rows are masked alike. Null text stays null."""
+    keyed = set_aside(docs, "doc_id", "text").withColumn("_v", F.xxhash64(text_of()))
+    spans = detect(docs, threshold).where(F.size("spans") > 0).select(F.col("doc_id").alias("_d"), F.col("v").alias("_w"), F.transform("spans", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["k"].alias("k"))).alias("_x")).dropDuplicates(["_d", "_w"])
+    j = keyed.join(spans, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_v") == F.col("_w")), "left")
     names = F.array(*(F.lit(k) for k in KINDS))
     fill = F.aggregate(
-        F.array_sort(F.transform("_x", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["k"].alias("k")))),
-        F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
-        lambda a, x: F.struct(F.greatest(a["at"], x["e"]).alias("at"), F.when(x["s"] >= a["at"], F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, x["s"] - a["at"]), F.lit("<"), names[x["k"]], F.lit(">"))).otherwise(a["out"]).alias("out")),
-        lambda a: F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, F.length("text"))),
+        F.array_sort("_x"),
+        F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out")),
+        lambda a, x: F.struct(F.greatest(a["at"], x["e"]).alias("at"), F.when(x["s"] >= a["at"], F.concat(a["out"], F.array(F.substring(F.col("text"), a["at"] + 1, x["s"] - a["at"]), F.concat(F.lit("<"), names[x["k"]], F.lit(">"))))).otherwise(a["out"]).alias("out")),
+        lambda a: F.concat(F.array_join(a["out"], ""), F.substring(F.col("text"), a["at"] + 1, F.length("text"))),
     )
-    return j.select(*(F.when(F.col("_x").isNull(), F.col("text")).otherwise(fill).alias(c) if c == "text" else F.col(c) for c in cols))
+    done = j.withColumn("_masked", F.when(F.col("_x").isNull(), F.col("text")).otherwise(fill)).withColumn("text", F.col("_masked"))
+    return done.select(*brought_back(docs, "doc_id", "text"))
 
 
-def report(docs: DataFrame) -> DataFrame:
-    """doc_id, base counts by kind, hash of the base spans, all spans as text."""
-    d = detect(docs)
+def report(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
+    """doc_id, base counts by kind, hash of the base spans, all spans as text, n_secret and n_found (spans of all kinds)."""
+    d = detect(docs, threshold)
     names = F.array(*(F.lit(k) for k in KINDS))
     listed = lambda xs: F.array_join(F.transform(xs, lambda x: F.concat_ws(":", names[x["k"]], x["s"].cast("string"), x["e"].cast("string"))), ",")
     base = F.filter("spans", lambda x: x["base"])
-    count = lambda k: F.size(F.filter(base, lambda x: x["k"] == k)).cast("long")
-    return d.select("doc_id", *(count(i).alias(f"n_{k}") for i, k in enumerate(KINDS[:4])), F.sha2(listed(base), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"))
+    count = lambda xs, k: F.size(F.filter(xs, lambda x: x["k"] == k)).cast("long")
+    return d.select("doc_id", *(count(base, i).alias(f"n_{k}") for i, k in enumerate(KINDS[:4])), F.sha2(listed(base), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"), count(F.col("spans"), 4).alias("n_secret"), F.size("spans").cast("long").alias("n_found"))

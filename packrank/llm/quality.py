@@ -83,48 +83,55 @@ RULES = (
 
 @dataclass(frozen=True)
 class VoteModel:
-    """Estimated share of good rows and, by rule, P(no bad vote | good) and P(bad vote | bad)."""
+    """Estimated share of good rows and, by rule, the chances of a bad vote, an abstention and a good vote among good rows and among bad ones."""
 
     prior: float
-    good: tuple[float, ...]
-    bad: tuple[float, ...]
-
-    def weights(self, k: int) -> tuple[float, float]:
-        """Log odds that anything but a bad vote adds, and those of a bad vote."""
-        return math.log(self.good[k] / (1 - self.bad[k])), math.log((1 - self.good[k]) / self.bad[k])
+    good: tuple[tuple[float, float, float], ...]
+    bad: tuple[tuple[float, float, float], ...]
 
     def log_odds(self, votes) -> float:
+        """An abstention weighs by its own rates: nothing where both classes abstain alike."""
         z = math.log(self.prior / (1 - self.prior))
         for k, v in enumerate(votes):
-            z += self.weights(k)[1 if v < 0 else 0]
+            z += math.log(self.good[k][v + 1] / self.bad[k][v + 1])
         return z
 
+    def accuracy(self, k: int) -> float:
+        """Chance that a vote of the rule is right, over the votes it casts."""
+        right = self.prior * self.good[k][2] + (1 - self.prior) * self.bad[k][0]
+        wrong = self.prior * self.good[k][0] + (1 - self.prior) * self.bad[k][2]
+        return right / (right + wrong)
+
+
+#: Beliefs to start from: shares of bad votes, abstentions and good votes in each class for rules that can vote both ways, and for those that can only vote bad; share of good rows.
+BOTH_WAYS = ((0.02, 0.18, 0.80), (0.50, 0.30, 0.20))
+ONE_WAY = ((0.02, 0.98, 0.0), (0.30, 0.70, 0.0))
+SHARE_GOOD = 0.9
 
-def fit_votes(patterns: list[tuple[tuple[int, ...], int]], n_rules: int, rounds: int = 60, tie: float = 0.02) -> VoteModel:
-    """Expectation-maximisation over counted vote patterns. Good votes and abstentions count alike, as the absence of a bad vote.
 
-    A bad vote is rare among good rows (0.03 at the start) and, as junk is of many kinds, no rule finds all of it (0.5). Each rule keeps pseudo-counts
-    of ``tie`` of all rows with those rates, which fixes which class is the good one. A vote never counts against its own side.
-    No rows at all leave the starting values.
+def fit_votes(patterns: list[tuple[tuple[int, ...], int]], n_rules: int, rounds: int = 60, tie: float = 0.02, one_way: tuple[bool, ...] | None = None) -> VoteModel:
+    """Expectation-maximisation over counted vote patterns, with three outcomes by rule and class: bad, abstains, good.
+
+    The beliefs to start from stay as pseudo-rows worth ``tie`` of all rows, which fixes which class is the good one and keeps outcomes that were never seen possible.
+    No rows at all leave those beliefs.
     """
     total = sum(n for _, n in patterns)
-    prior, good, bad = 0.9, [0.97] * n_rules, [0.5] * n_rules
+    one_way = one_way or (False,) * n_rules
+    floor = 1e-6
+    start = [tuple(tuple(max(floor, x) for x in side) for side in (ONE_WAY if one_way[k] else BOTH_WAYS)) for k in range(n_rules)]
+    model = VoteModel(SHARE_GOOD, tuple(s[0] for s in start), tuple(s[1] for s in start))
     if not total:
-        return VoteModel(prior, tuple(good), tuple(bad))
+        return model
     extra = max(1.0, tie * total)
     for _ in range(rounds):
-        model = VoteModel(prior, tuple(good), tuple(bad))
         post = [1 / (1 + math.exp(-max(-60, min(60, model.log_odds(v))))) for v, _ in patterns]
         mass = sum(p * n for p, (_, n) in zip(post, patterns, strict=True))
-        prior = min(0.99, max(0.5, (mass + 0.9 * extra) / (total + extra)))
-        for k in range(n_rules):
-            g1 = sum(p * n for p, (v, n) in zip(post, patterns, strict=True) if v[k] >= 0)
-            g = mass
-            b1 = sum((1 - p) * n for p, (v, n) in zip(post, patterns, strict=True) if v[k] < 0)
-            b = total - mass
-            good[k] = min(0.999, max(0.8, (g1 + 0.97 * extra) / (g + extra)))
-            bad[k] = min(0.99, max(1.05 - good[k], (b1 + 0.5 * extra) / (b + extra)))
-    return VoteModel(prior, tuple(good), tuple(bad))
+        sides = []
+        for side, weight in ((0, mass), (1, total - mass)):
+            share = [(1 - p if side else p) * n for p, (_, n) in zip(post, patterns, strict=True)]
+            sides.append(tuple(tuple((sum(x for x, (v, _) in zip(share, patterns, strict=True) if v[k] == o) + extra * start[k][side][o + 1]) / (weight + extra * sum(start[k][side])) for o in (-1, 0, 1)) for k in range(n_rules)))
+        model = VoteModel((mass + SHARE_GOOD * extra) / (total + extra), *sides)
+    return model
 
 
 def vote_code(m, rules=RULES):
@@ -138,41 +145,50 @@ def decode_votes(code: int, n_rules: int) -> tuple[int, ...]:
     return tuple(code // 3**k % 3 - 1 for k in range(n_rules))
 
 
-def fit_rules(measured: DataFrame, rules=RULES) -> VoteModel:
-    """One aggregate with partial sums; at most 3 ** len(rules) rows reach the driver."""
-    rows = measured.groupBy(vote_code(F.col("_m"), rules).alias("code")).count().collect()
-    return fit_votes([(decode_votes(r["code"], len(rules)), r["count"]) for r in rows], len(rules))
+def fit_rules(coded: DataFrame, rules=RULES) -> tuple[VoteModel, list[int]]:
+    """(model, codes whose posterior is 0.5 or more). One aggregate of column ``code`` with partial sums; at most 3 ** len(rules) rows reach the driver."""
+    rows = coded.groupBy("code").count().collect()
+    votes = {r["code"]: decode_votes(r["code"], len(rules)) for r in rows}
+    model = fit_votes([(votes[r["code"]], r["count"]) for r in rows], len(rules), one_way=tuple(r.good is _never for r in rules))
+    return model, accepted(model, votes)
+
 
+def accepted(model: VoteModel, votes: dict[int, tuple[int, ...]]) -> list[int]:
+    return sorted(c for c, v in votes.items() if model.log_odds(v) >= 0)
 
-def posterior(model: VoteModel, m, rules=RULES):
+
+def posterior(model: VoteModel, code, n_rules: int):
+    """Column: probability that a row with this code of votes is good."""
     z = F.lit(math.log(model.prior / (1 - model.prior)))
-    for k, r in enumerate(rules):
-        up, down = model.weights(k)
-        v = r.vote(m)
-        z = z + F.when(v == -1, F.lit(down)).otherwise(F.lit(up))
+    for k in range(n_rules):
+        v = F.pmod(F.floor(code / 3**k), F.lit(3))
+        z = z + F.element_at(F.array(*(F.lit(math.log(g / b)) for g, b in zip(model.good[k], model.bad[k], strict=True))), (v + 1).cast("int"))
     return 1 / (1 + F.exp(-z))
 
 
-def score_quality(docs: DataFrame, rules=RULES, model: VoteModel | None = None) -> DataFrame:
-    """One row per row of ``docs``: doc_id, measures, votes, posterior and verdict.
+def score_quality(docs: DataFrame, rules=RULES) -> DataFrame:
+    """One row per row of ``docs``: doc_id, measures, base_failed, kept, votes (packed to base 3) and p_good, the posterior.
 
-    Measures are computed once and written (a few numbers per document); votes are counted and applied on those.
+    Measures are computed once and written (a few numbers per document); votes are counted and applied on those. Null text counts as empty and fails.
     Rows with a null id are kept; an empty table gives an empty result.
     """
-    measured = durable(base_measures(docs.select("doc_id", "text")).select("doc_id", "_m"))
-    model = model or fit_rules(measured, rules)
     m = F.col("_m")
-    return measured.select(
-        "doc_id", *(m[c].alias(c) for c in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")), base_failed(m).alias("base_failed"),
-        (~base_failed(m) & (posterior(model, m, rules) >= 0.5)).alias("kept"), vote_code(m, rules).alias("votes"), F.round(posterior(model, m, rules), 9).alias("p_good"),
-    )
+    names = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+    measured = durable(base_measures(docs.select("doc_id", "text")).select("doc_id", *(m[c].alias(c) for c in names), base_failed(m).alias("base_failed"), vote_code(m, rules).alias("code")))
+    model, good = fit_rules(measured, rules)
+    return measured.select("doc_id", *names, "base_failed", (~F.col("base_failed") & F.col("code").isin(good)).alias("kept"), F.col("code").alias("votes"), F.round(posterior(model, F.col("code"), len(rules)), 9).alias("p_good"))
 
 
-def keep_good(docs: DataFrame, rules=RULES, model: VoteModel | None = None) -> DataFrame:
-    """Rows of ``docs`` that pass, all columns kept. Texts are read twice rather than shuffled."""
-    model = model or fit_rules(base_measures(docs.select("text")).select("_m"), rules)
+def keep_good(docs: DataFrame, rules=RULES) -> DataFrame:
+    """Rows of ``docs`` that pass, all columns kept; the others' texts are not even written. Each text is measured once.
+
+    Votes of all rows, failed ones too, go into the estimate. Null and empty texts fail. An empty table gives an empty result.
+    """
     m = F.col("_m")
-    return base_measures(set_aside(docs, "text")).where(~base_failed(m) & (posterior(model, m, rules) >= 0.5)).select(*brought_back(docs, "text"))
+    coded = base_measures(set_aside(docs, "text")).select(base_failed(m).alias("failed"), vote_code(m, rules).alias("code"), "text", "_rest")
+    held = durable(coded.select("failed", "code", *(F.when(~F.col("failed"), F.col(c)).alias(c) for c in ("text", "_rest"))))
+    _, good = fit_rules(held, rules)
+    return held.where(~F.col("failed") & F.col("code").isin(good)).select(*brought_back(docs, "text"))
 
 
 #: DuckDB: the measures (the estimated verdict has no SQL form).

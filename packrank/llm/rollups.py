@@ -39,18 +39,21 @@ def count_tokens(text: str, path: str = TOKENIZER) -> int:
     return len(encoding(path).encode_ordinary(text))
 
 
-def with_tokens(docs: DataFrame, path: str = TOKENIZER, version: str = VERSION) -> DataFrame:
-    """doc_id, source, lang, version, n_tokens of whole texts (null text: 0). Texts go through Arrow a batch at a time."""
+def with_tokens(docs: DataFrame, path: str = TOKENIZER, version: str = VERSION, also: dict | None = None) -> DataFrame:
+    """doc_id, source, lang, n_tokens of whole texts (null text: 0), version. Texts go through Arrow a batch at a time. ``also``: further long columns by name, over ``text`` (never null)."""
+    also = also or {}
+    names = ["doc_id", "source", "lang", "n_tokens", *also]
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoding(path)
         for b in batches:
             texts = b.column(3)
             n = pa.array([len(enc.encode_ordinary(x.as_py() or "")) for x in texts], pa.int64())
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), n], ["doc_id", "source", "lang", "n_tokens"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), n, *b.columns[4:]], names)
 
     slim = docs.select("doc_id", "source", "lang", text_of().alias("text"))
-    return slim.mapInArrow(count, "doc_id long, source string, lang string, n_tokens long").withColumn("version", F.lit(version))
+    slim = slim.select("*", *(x.cast("long").alias(c) for c, x in also.items()))
+    return slim.mapInArrow(count, "doc_id long, source string, lang string, n_tokens long" + "".join(f", {c} long" for c in also)).withColumn("version", F.lit(version))
 
 
 def inserts(counted: DataFrame) -> DataFrame:
@@ -103,3 +106,6 @@ class TokenRollup:
         paths = [f"{self.path}/batch={b}" for b in self.batches()]
         rows = self.spark.read.schema(schema).parquet(*paths) if paths else self.spark.createDataFrame([], schema)
         return rows.groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens")).where("n_docs <> 0 OR n_tokens <> 0")
+
+
+DOCUMENTS_SQL = "SELECT source, lang, count(*)::BIGINT AS n_docs FROM documents GROUP BY source, lang"

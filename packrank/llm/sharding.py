@@ -52,13 +52,14 @@ def key_slot(key, slots: int = SLOTS):
 
 
 def place(df: DataFrame, names: tuple[str, ...] | None = None, key=None, slots: int = SLOTS) -> DataFrame:
-    """``df`` with ``slot`` and ``shard``. Without a key: doc_id, or the text where that is null. Equal keys share a shard."""
+    """``df`` with ``slot`` and ``shard``; columns of these names that it had before are replaced. Without a key: doc_id, or the text where that is null. Equal keys share a shard."""
     names = names or tuple(f"shard-{i:03d}" for i in range(SHARDS))
     owner = slot_table(tuple(names), slots)
     spark = df.sparkSession
     look = spark.createDataFrame(list(enumerate(owner)), "slot int, shard int")
     key = key if key is not None else F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("text:"), text_of()))
-    return df.withColumn("slot", key_slot(key, slots)).join(F.broadcast(look), "slot")
+    rest = [F.col(f"`{c}`") for c in df.columns if c not in ("slot", "shard")]
+    return df.select(*rest, key_slot(key, slots).alias("slot")).join(F.broadcast(look), "slot").select(*rest, "slot", "shard")
 
 
 def write_sharded(df: DataFrame, path: str, names: tuple[str, ...] | None = None, slots: int = SLOTS, files: int = 8) -> None:

@@ -205,7 +205,7 @@ COUNTERS, BLOCK = 1 << 20, 1 << 12
 
 
 def shingle_sets(docs: DataFrame, words: int, *also: str) -> DataFrame:
-    """Columns ``also`` (longs), key and s: the distinct shingle hashes of the text in order, and a hash of them all."""
+    """Columns ``also`` (longs), key, s and fp: the distinct shingle hashes of the text in order, a hash of them all, and their fingerprint."""
     kinds = ", ".join(f"{c} long" for c in also)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -214,9 +214,10 @@ def shingle_sets(docs: DataFrame, words: int, *also: str) -> DataFrame:
             ends = np.cumsum([0, *map(len, sets)])
             flat = np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64)
             keys = pa.array([_signed(xxhash.xxh64_intdigest(s.tobytes(), SEED)) for s in sets], pa.int64())
-            yield pa.RecordBatch.from_arrays([*b.columns[1:], keys, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int64()))], [*also, "key", "s"])
+            fps = pa.array([_signed(majority(s)) for s in sets], pa.int64())
+            yield pa.RecordBatch.from_arrays([*b.columns[1:], keys, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int64())), fps], [*also, "key", "s", "fp"])
 
-    return docs.select(text_of().alias("text"), *also).mapInArrow(run, f"{kinds}{', ' if kinds else ''}key long, s array<long>")
+    return docs.select(text_of().alias("text"), *also).mapInArrow(run, f"{kinds}{', ' if kinds else ''}key long, s array<long>, fp long")
 
 
 def _sets_once(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray]]:
@@ -301,11 +302,21 @@ def shared_prefixes(sets: DataFrame, permille: int) -> DataFrame:
     return dealt.mapInArrow(met, kind)
 
 
+def fingerprint_pairs(sets: DataFrame, radius: int = 3) -> DataFrame:
+    """(a, b) of keys whose fingerprints are equal, or tied by BK-trees within ``radius`` bits: as many pairs as join the same components, one by key."""
+    own = durable(sets.groupBy("fp").agg(F.min("key").alias("low")))
+    equal = sets.select("fp", "key").distinct().join(own, "fp").where("key <> low").select(F.col("low").alias("a"), F.col("key").alias("b"))
+    name = lambda c: own.select(F.col("fp").alias(c), F.col("low").alias(f"{c}_key"))
+    near = links_within(own.select("fp"), radius).join(name("a"), "a").join(name("b"), "b").select(F.col("a_key").alias("a"), F.col("b_key").alias("b"))
+    return equal.unionByName(near).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
 def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
-    """(key, group): the components of "Jaccard similarity of the shingle sets is at least ``similarity``", from rows (key, s); lone sets are left out.
+    """(key, group): the components of "Jaccard similarity of the shingle sets is at least ``similarity``", from rows (key, s, fp); lone sets are left out.
 
-    Such sets share a shingle among their rarest ones, so all pairs that share one are candidates, and each is held against the sets themselves. What is already
-    tied needs no test: first every set meets one centre of each shingle it shares, twice with other centres, so a group of m near copies costs
+    Very near copies are found by fingerprints and BK-trees. That alone would lose pairs near the threshold, so an exact join completes it: similar sets share a shingle among
+    their rarest ones, all pairs that share one are candidates, and each pair, from either source, is held against the sets themselves. What is already
+    tied needs no test: after the trees every set meets one centre of each shingle it shares, so a group of m near copies costs
     about m tests; then all candidates that are still in different components are tested. No link is lost.
     """
     t = round(similarity * 1000)
@@ -315,7 +326,18 @@ def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
     may = (F.least(F.col("n") - F.col("i"), F.col("n2") - F.col("i2")) * (1000 + t) >= t * (F.col("n") + F.col("n2"))) & (F.least("n", "n2") * 1000 >= t * F.greatest("n", "n2")) & (F.col("c") != F.col("c2"))
     a, b = held.select(F.col("key").alias("a"), F.col("s").alias("sa")), held.select(F.col("key").alias("b"), F.col("s").alias("sb"))
     links, groups = None, None
-    for seed in (1, 2, None):
+
+    def tied(pairs: DataFrame) -> None:
+        nonlocal links, groups
+        both = F.size(F.array_intersect("sa", "sb"))
+        found = durable(pairs.join(a, "a").join(b, "b").where(both * (1000 + t) >= t * (F.size("sa") + F.size("sb"))).select("a", "b"))
+        links = found if links is None else links.unionByName(found)
+        groups = durable(smallest_reachable(links).select(F.col("node").alias("key"), F.col("root").alias("group")))
+
+    pairs = durable(fingerprint_pairs(sets))
+    if not pairs.isEmpty():
+        tied(pairs)
+    for seed in (1, None):
         at = shared.withColumn("c", F.col("key")) if groups is None else shared.join(groups, "key", "left").withColumn("c", F.coalesce("group", "key")).drop("group")
         mixed = at.groupBy("token").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.min(F.struct(F.xxhash64(F.lit(seed), "key"), F.col("key").alias("key2"), F.col("n").alias("n2"), F.col("i").alias("i2"), F.col("c").alias("c2"))).alias("m")).where("lo != hi")
         other = mixed.select("token", "m.key2", "m.n2", "m.i2", "m.c2") if seed else at.join(mixed.select("token"), "token", "left_semi").select("token", *(F.col(c).alias(c + "2") for c in ("key", "n", "i", "c")))
@@ -325,10 +347,7 @@ def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
             if seed:
                 continue
             break
-        both = F.size(F.array_intersect("sa", "sb"))
-        found = durable(pairs.join(a, "a").join(b, "b").where(both * (1000 + t) >= t * (F.size("sa") + F.size("sb"))).select("a", "b"))
-        links = found if links is None else links.unionByName(found)
-        groups = durable(smallest_reachable(links).select(F.col("node").alias("key"), F.col("root").alias("group")))
+        tied(pairs)
     return groups if groups is not None else sets.sparkSession.createDataFrame([], "key long, group long")
 
 

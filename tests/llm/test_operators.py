@@ -99,15 +99,58 @@ def test_sharding(docs, empty):
     assert sharding.place(empty).count() == 0
 
 
+def runs_by_hand(rows):
+    """(row number, text left, lines removed) by the definition: chunks, and chunks with a neighbouring line, whose earliest place is another."""
+
+    def ranges(t):
+        w = [(i + 1, hashlib.md5(x.encode()).hexdigest()) for i, x in enumerate((t or "").split("\n")) if x.strip(" \t\n\v\f\r")]
+        x = [int(h[:8], 16) for _, h in w]
+        ends = [j for j in range(1, len(w) + 1) if j == len(w) or (x[j - 1] * 1_000_003 + x[j]) % 2_147_483_647 % 8]
+        found, s = set(), 1
+        for e in ends:
+            found |= {(a, b) for a, b in ((s, e), (s, e + 1), (s - 1, e)) if 1 <= a < b <= len(w)}
+            s = e + 1
+        return [(w[a - 1][0], w[b - 1][0], tuple(h for _, h in w[a - 1 : b])) for a, b in found]
+
+    order = sorted(range(len(rows)), key=lambda i: (rows[i][0] is None, rows[i][0] or 0, simhash._signed(xxhash.xxh64_intdigest((rows[i][1] or "").encode(), 42)), i))
+    first, seen, out = {}, set(), {}
+    for i in order:
+        for a, _, g in sorted(ranges(rows[i][1])):
+            first.setdefault(g, (i, a))
+    for i in order:
+        d, t = rows[i][:2]
+        again = (d, t) in seen
+        seen.add((d, t))
+        gone = {k for a, b, g in ranges(t) if again or first[g] != (i, a) for k in range(a, b + 1)}
+        out[i] = (None if t is None else "\n".join(x for k, x in enumerate(t.split("\n"), 1) if k not in gone), len(gone), len([k for k in gone if k - 1 not in gone]))
+    return [(rows[i][0], *out[i]) for i in range(len(rows))]
+
+
 def test_line_dedup(docs, empty):
-    out = {r["doc_id"]: r for r in linededup.drop_repeated_runs(docs).collect()}
-    want = {r[0]: r[1:] for r in sql(linededup.OP3_SQL)}
-    for d, t in texts():
-        if d not in (None, 50):
-            assert (out[d]["n_runs"], out[d]["n_removed"], hashlib.sha256((out[d]["text"] or "").encode()).hexdigest()) == want[d]
-    assert out[40]["n_removed"] == 0 and all(out[i]["n_removed"] > 0 for i in (41, 42, 43))
-    assert len(out[43]["text"]) < len(out[40]["text"]) and out[60]["text"] is None and out[1]["fps"] == "clash"
-    assert out[61]["text"] == "" and linededup.drop_repeated_runs(empty).count() == 0
+    got = linededup.drop_repeated_runs(docs)
+    same(got.select("doc_id", "text", "n_removed", "n_runs"), runs_by_hand(rows()))
+    assert got.columns == [*docs.columns, "n_removed", "n_runs"] and {r["fps"] for r in got.collect()} == {"clash"}
+    assert linededup.drop_repeated_runs(empty).count() == 0
+    # The SQL names the first place by doc_id alone, so its rows are those whose id is unique and not null.
+    unique = [r for r in rows() if r[0] not in (None, 50)]
+    con = duckdb.connect()
+    con.execute("CREATE TABLE documents(doc_id BIGINT, text VARCHAR)")
+    con.executemany("INSERT INTO documents VALUES (?, ?)", [r[:2] for r in unique])
+    kept = {d: (n, k, hashlib.sha256((t or "").encode()).hexdigest()) for d, t, n, k in runs_by_hand(unique)}
+    assert {r[0]: r[1:] for r in con.sql(linededup.OP3_SQL).fetchall()} == kept
+
+
+def test_line_dedup_of_null_and_repeated_ids(spark):
+    rng = random.Random(21)
+    passage = "\n".join(prose(rng, 9) for _ in range(40))
+    out = [(None, prose(rng, 9) + "\n" + passage + "\n" + prose(rng, 9)) for _ in range(3)]
+    out += [(7, passage), (7, passage), (7, prose(rng, 8) + "\n" + passage), (3, "x y\nx y\nx y\n\nx y"), (4, None), (5, ""), (None, None), (6, "\n\n")]
+    out += [(100 + i, f"{i}\n" * 3 + "same a\n \nsame b\n" + prose(rng, 9)) for i in range(300)]
+    out += [(500, "\n".join(f"line {i % 700}" for i in range(30_000)))]
+    got = linededup.drop_repeated_runs(spark.createDataFrame(out, "doc_id long, text string").repartition(5))
+    want = runs_by_hand(out)
+    same(got.select("doc_id", "text", "n_removed", "n_runs"), want)
+    assert sorted(n for d, _, n, _ in want if d is None)[-3:] == [40, 40, 40]
 
 
 def test_mtree(spark):
@@ -232,8 +275,23 @@ def test_vote_model_finds_reliable_rules():
     for _ in range(4000):
         good = rng.random() < 0.8
         c[tuple(-1 if (not good and rng.random() < p) or (good and rng.random() < 0.01) else 0 for p in (0.9, 0.7, 0.3))] += 1
+    m = quality.fit_votes(list(c.items()), 3, one_way=(True,) * 3)
+    assert m.bad[0][0] > m.bad[1][0] > m.bad[2][0] and 0.7 < m.prior < 0.9
+
+
+def test_abstentions_weigh_by_their_own_rates():
+    rng = random.Random(2)
+    c, truth = Counter(), Counter()
+    for _ in range(6000):
+        good = rng.random() < 0.7
+        v = tuple(0 if rng.random() < away else (1 if good == (rng.random() < right) else -1) for right, away in ((0.95, 0.3), (0.8, 0.1), (0.9, 0.6)))
+        c[v] += 1
+        truth[(v, good)] += 1
     m = quality.fit_votes(list(c.items()), 3)
-    assert m.bad[0] > m.bad[1] > m.bad[2] and 0.7 < m.prior < 0.9
+    right = sum(n for (v, good), n in truth.items() if (m.log_odds(v) >= 0) == good)
+    assert right / 6000 > 0.88
+    assert abs(m.accuracy(0) - 0.95) < 0.04 and abs(m.accuracy(1) - 0.8) < 0.05
+    assert abs(m.log_odds((0, 0, 0)) - math.log(m.prior / (1 - m.prior))) < 0.6
 
 
 def test_suffix_array():
@@ -369,22 +427,70 @@ def test_pipeline_removes_passages_wherever_they_lie(spark, docs, empty):
     import corpus_pipeline as cp
 
     rng = random.Random(15)
-    passages = [[prose(rng, 30) for _ in range(2)] for _ in range(40)]
+    passages = [[prose(rng, 30) for _ in range(5)] for _ in range(40)]
     out = [(i, "\n".join([prose(rng, 9) for _ in range(i % 4)] + passages[i % 40] + [prose(rng, 9) for _ in range(i % 3)])) for i in range(80)]
     single = prose(rng, 60)
     out += [(100 + i, prose(rng, 9) + "\n" + single + "\n\n" + prose(rng, 9)) for i in range(3)]
     out += [(200, "a b\n\nc d\na b\n\nc d"), (None, "a b\n\nc d\nlast"), (201, "a b\n\n\nc d"), (202, None), (203, ""), (204, "x y\nx y\nx y")]
-    place, gone = {}, set()
-    for d, t in sorted(out, key=lambda r: (r[0] is None, r[0] or 0)):
-        ls = (t or "").split("\n")
-        w = [i for i, x in enumerate(ls) if x.strip()]
-        for i, j in zip(w, w[1:], strict=False):
-            if place.setdefault("\n".join(ls[i : j + 1]), (d, i)) != (d, i):
-                gone |= {(d, k) for k in range(i, j + 1)}
-    want = [(d, t if t is None else "\n".join(x for i, x in enumerate(t.split("\n")) if (d, i) not in gone)) for d, t in out]
     got = cp.drop_lines(spark, spark.createDataFrame(out, "doc_id long, text string").repartition(4), "")
+    want = [r[:2] for r in runs_by_hand(out)]
     same(got, want)
     left = dict(want)
-    assert all(passages[i][0] in left[i] and passages[i][0] not in left[40 + i] and passages[i][1] not in left[40 + i] for i in range(40))
+    # Nearly all lines of a passage go, whatever surrounds it; at a cut that only one of the texts has, one may stay.
+    assert sum(x not in left[40 + i] for i in range(40) for x in passages[i]) >= 190 and all(x in left[i] for i in range(40) for x in passages[i])
     assert all(single in left[100 + i] for i in range(3))
     assert cp.drop_lines(spark, docs, "").columns == docs.columns and cp.drop_lines(spark, empty, "").count() == 0
+
+
+def test_masking_keeps_to_its_own_row(spark):
+    out = [(1, "write to a.b@c.de now", 5), (1, "no personal data is found", 5), (None, "x@y.org", 5), (None, "nothing", 5), (2, None, 5), (2, "", 5), (1, "write to a.b@c.de now", 6)]
+    got = pii.masked(spark.createDataFrame(out, "doc_id long, text string, _v int").repartition(3))
+    same(got, [(1, "write to <email> now", 5), (1, "no personal data is found", 5), (None, "<email>", 5), (None, "nothing", 5), (2, None, 5), (2, "", 5), (1, "write to <email> now", 6)])
+
+
+def test_candidates_meet_no_span_of_their_kind():
+    rng = random.Random(31)
+    for _ in range(300):
+        t = "".join(rng.choice(["555-123-4567 ", "4111 1111 1111 1112 ", "+1 (555) 123-4567 ", "token=abcd1234efgh5678 ", "4111111111111111 ", "x "]) for _ in range(rng.randint(0, 30)))
+        digits = sorted((s, e) for k, s, e, _, base in pii.find_spans(t) if k in (2, 3) and not base)
+        fixed = [(s, e) for k, s, e in pii.base_spans(t) if k in (2, 3)]
+        assert all(e <= a or b <= s for s, e in digits for a, b in fixed)
+
+
+def test_a_very_long_text_goes_through_every_operator(spark):
+    rng = random.Random(40)
+    long = "\n".join(prose(rng, 12) for _ in range(12_000))
+    d = spark.createDataFrame([(1, long, "en", "s", 1), (2, long[:700_000], "en", "s", 1), (3, "short text", "en", "s", 1)], "doc_id long, text string, lang string, source string, n_chars long")
+    assert len(long) > 900_000
+    assert pii.report(d).count() == mixing.report(d).count() == simhash.components(d).count() == quality.score_quality(d).count() == 3
+    assert linededup.drop_repeated_runs(d).where("doc_id = 2 AND n_removed > 5000").count() == 1
+    assert substrings.removal_report(d).where("doc_id = 2 AND n_removed = n_bytes").count() == 1
+    assert pieces.encode_samples(d, k=1).where("round_trip").count() == 3
+
+
+def test_vectors_of_other_lengths_stay_apart(spark):
+    v = spark.createDataFrame([(0, [1, 2]), (1, [3, 4]), (2, [1, 2, 3]), (3, [5, 1, 1]), (4, [])], "vec_id long, v array<long>")
+    same(mtree.top_inner(v, v.where("vec_id IN (0, 2, 4)"), 5), [(0, 1, 1, 11), (2, 1, 3, 10)])
+
+
+def test_rollup_batches_end_in_the_true_totals(spark):
+    from packrank.llm import queries
+
+    d = "/root/testdata/sf0.001"
+    want = Counter()
+    for r in spark.read.parquet(f"{d}/documents.parquet").collect():
+        for k, n in (("docs", 1), ("tokens", rollups.count_tokens(r["text"] or ""))):
+            want[(r["source"], r["lang"], k)] += n
+    got = queries.op10_token_counts(spark, d).collect()
+    assert {(r["source"], r["lang"], k): r[f"n_{k}"] for r in got for k in ("docs", "tokens")} == dict(want)
+
+
+def test_samples_come_without_replacement():
+    """Inclusion: with the threshold given, each segmentation is in with its own chance, so the sum of 1 / inclusion over those in is the number of segmentations on average."""
+    p = pieces.pieces_of()
+    every, n, total = set(), 3000, 0.0
+    for lo in range(0, n, 500):
+        for rs in pieces.batch_samples(p, ["abe"] * 500, list(range(lo, lo + 500)), 3):
+            every |= {tuple(r[0]) for r in rs}
+            total += sum(1 / r[3] * math.exp(r[1]) for r in rs)
+    assert abs(total / n - 1) < 0.05 and len(every) > 3
