@@ -60,9 +60,37 @@ def durable(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _written(spark).append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _written(spark: SparkSession) -> list[str]:
+    """Paths of the session's intermediate tables that are still there."""
+    if not hasattr(spark, "_packrank_written"):
+        spark._packrank_written = []
+    return spark._packrank_written
+
+
+def drop_unused(docs: DataFrame) -> None:
+    """Remove the session's intermediate tables, but those that ``docs`` reads. For a caller whose earlier results are written, as those of a pipeline's stages are.
+
+    A frame that reads no files may hold a plan over such tables, so nothing is removed then.
+    """
+    spark = docs.sparkSession
+    read = docs.inputFiles()
+    if not read:
+        return
+    folders = {x.rsplit("/", 1)[0].rsplit("/", 1)[-1] for x in read}
+    kept = []
+    for path in _written(spark):
+        if path.rsplit("/", 1)[-1] in folders:
+            kept.append(path)
+        else:
+            p = spark._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    spark._packrank_written = kept
+
+
 def smallest_reachable(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, root): the smallest node each endpoint of an undirected edge can reach.
 
