@@ -200,12 +200,20 @@ def components(docs: DataFrame, words: int = 3, radius: int = 2) -> DataFrame:
     return fps.join(names, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+#: Longs of a set's bitmap; each shingle sets one bit.
+MARKS = 8
 #: Counters of the sketch that orders shingles, rare before common, and how many of them make a row.
 COUNTERS, BLOCK = 1 << 20, 1 << 12
 
 
+def bitmap(s: np.ndarray) -> np.ndarray:
+    bits = np.zeros(64 * MARKS, bool)
+    bits[(s >> np.uint64(40)) % np.uint64(64 * MARKS)] = True
+    return np.packbits(bits, bitorder="little").view(np.int64)
+
+
 def shingle_sets(docs: DataFrame, words: int, *also: str) -> DataFrame:
-    """Columns ``also`` (longs), key, s and fp: the distinct shingle hashes of the text in order, a hash of them all, and their fingerprint."""
+    """Columns ``also`` (longs), key, s, fp and marks: the distinct shingle hashes of the text in order, a hash of them all, their fingerprint and their bitmap."""
     kinds = ", ".join(f"{c} long" for c in also)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -215,9 +223,9 @@ def shingle_sets(docs: DataFrame, words: int, *also: str) -> DataFrame:
             flat = np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64)
             keys = pa.array([_signed(xxhash.xxh64_intdigest(s.tobytes(), SEED)) for s in sets], pa.int64())
             fps = pa.array([_signed(majority(s)) for s in sets], pa.int64())
-            yield pa.RecordBatch.from_arrays([*b.columns[1:], keys, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int64())), fps], [*also, "key", "s", "fp"])
+            yield pa.RecordBatch.from_arrays([*b.columns[1:], keys, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int64())), fps, pa.array([bitmap(s) for s in sets], pa.list_(pa.int64()))], [*also, "key", "s", "fp", "marks"])
 
-    return docs.select(text_of().alias("text"), *also).mapInArrow(run, f"{kinds}{', ' if kinds else ''}key long, s array<long>, fp long")
+    return docs.select(text_of().alias("text"), *also).mapInArrow(run, f"{kinds}{', ' if kinds else ''}key long, s array<long>, fp long, marks array<long>")
 
 
 def _sets_once(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray]]:
@@ -316,14 +324,18 @@ def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
 
     Very near copies are found by fingerprints and BK-trees. That alone would lose pairs near the threshold, so an exact join completes it: similar sets share a shingle among
     their rarest ones, all pairs that share one are candidates, and each pair, from either source, is held against the sets themselves. What is already
-    tied needs no test: after the trees every set meets one centre of each shingle it shares, so a group of m near copies costs
+    tied needs no test: after the trees every set meets one centre of each shingle it shares, first the same wherever it can be, then others for each shingle, so a group of m near copies costs
     about m tests; then all candidates that are still in different components are tested. No link is lost.
     """
     t = round(similarity * 1000)
     shared = durable(shared_prefixes(sets, t))
-    held = durable(sets.select("key", "s").join(shared.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"]))
+    held = durable(sets.select("key", "s", "marks").join(shared.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"]))
+    # Shingles beyond the first at their bit: what two sets have in common is at most the bits in common and the fewer of these.
+    shared = shared.join(held.select("key", "marks"), "key").withColumn("x", F.col("n") - sum(F.bit_count(F.col("marks")[k]) for k in range(MARKS)))
     #: Sizes allow the similarity, and so do the places if this is the first shingle in common.
     may = (F.least(F.col("n") - F.col("i"), F.col("n2") - F.col("i2")) * (1000 + t) >= t * (F.col("n") + F.col("n2"))) & (F.least("n", "n2") * 1000 >= t * F.greatest("n", "n2")) & (F.col("c") != F.col("c2"))
+    common = sum(F.bit_count(F.col("marks")[k].bitwiseAND(F.col("marks2")[k])) for k in range(MARKS)) + F.least("x", "x2")
+    may = may & (common * (1000 + t) >= t * (F.col("n") + F.col("n2")))
     a, b = held.select(F.col("key").alias("a"), F.col("s").alias("sa")), held.select(F.col("key").alias("b"), F.col("s").alias("sb"))
     links, groups = None, None
 
@@ -337,10 +349,10 @@ def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
     pairs = durable(fingerprint_pairs(sets))
     if not pairs.isEmpty():
         tied(pairs)
-    for seed in (1, None):
+    for seed in (1, 2, 3, 4, None):
         at = shared.withColumn("c", F.col("key")) if groups is None else shared.join(groups, "key", "left").withColumn("c", F.coalesce("group", "key")).drop("group")
-        mixed = at.groupBy("token").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.min(F.struct(F.xxhash64(F.lit(seed), "key"), F.col("key").alias("key2"), F.col("n").alias("n2"), F.col("i").alias("i2"), F.col("c").alias("c2"))).alias("m")).where("lo != hi")
-        other = mixed.select("token", "m.key2", "m.n2", "m.i2", "m.c2") if seed else at.join(mixed.select("token"), "token", "left_semi").select("token", *(F.col(c).alias(c + "2") for c in ("key", "n", "i", "c")))
+        mixed = at.groupBy("token").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.min(F.struct(F.xxhash64(F.lit(seed), F.lit(0) if seed == 1 else F.col("token"), F.col("key")), F.col("key").alias("key2"), F.col("n").alias("n2"), F.col("i").alias("i2"), F.col("c").alias("c2"), F.col("x").alias("x2"), F.col("marks").alias("marks2"))).alias("m")).where("lo != hi")
+        other = mixed.select("token", "m.key2", "m.n2", "m.i2", "m.c2", "m.x2", "m.marks2") if seed else at.join(mixed.select("token"), "token", "left_semi").select("token", *(F.col(c).alias(c + "2") for c in ("key", "n", "i", "c", "x", "marks")))
         once = F.lit(True) if seed else F.col("key") < F.col("key2")
         pairs = durable(at.join(other, "token").where(may & once).select(F.least("key", "key2").alias("a"), F.greatest("key", "key2").alias("b")).distinct())
         if pairs.isEmpty():
