@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.scoring import Scoring
-from ..model import Corpus, Query, local, query_terms
+from ..model import Corpus, Query, local
 
 SEEN = "query_id long, etype string, entity_id long, term string, num_seen long, ag long"
 LISTS = "query_id long, k int, etype string, pos int, term string, weight long, n_terms int, cap long, frontier long"
@@ -62,8 +62,9 @@ class Lists:
     def last_band(self) -> int:
         return max((b[0] for bs in self.bands.values() for b in bs), default=-1)
 
-    def frontier(self, term: str, read_to: int) -> int:
-        """Best impact a posting beyond the bands read can have; 0 if none is left."""
+    def frontier(self, term: str, read_to: int | dict[str, int]) -> int:
+        """Best impact a posting beyond the bands read can have; 0 if none is left. ``read_to`` is one cursor for all lists or one by term."""
+        read_to = at(read_to, term)
         bs = self.bands.get(term, [])
         after = [b for b in bs if b[0] > read_to]
         if not after:
@@ -71,8 +72,8 @@ class Lists:
         before = [b for b in bs if b[0] <= read_to]
         return before[-1][3] if self.rule == "last" and before else after[0][2]
 
-    def read(self, query: Query, low: int, high: int) -> int:
-        return sum(b[1] for ws in query.words.values() for w in set(ws) for b in self.bands.get(w, []) if low <= b[0] <= high)
+    def read(self, query: Query, low: int | dict[str, int], high: int | dict[str, int]) -> int:
+        return sum(b[1] for ws in query.words.values() for w in set(ws) for b in self.bands.get(w, []) if at(low, w) <= b[0] <= at(high, w))
 
     def total(self, query: Query) -> int:
         return self.read(query, 0, self.last_band)
@@ -100,6 +101,10 @@ class Lists:
         return max(scoring.package.value([mu[t] if t == u else top[t] for t in types]) for u in types)
 
 
+def at(cursor: int | dict[str, int], term: str) -> int:
+    return cursor.get(term, -1) if isinstance(cursor, dict) else cursor
+
+
 def _repeat(s: Scoring, x: int, n: int, weight: int) -> int:
     if n <= 0 or x <= 0:
         return 0
@@ -118,15 +123,22 @@ def _combine(name: str, parts: list[tuple[int, int]]) -> int:
     return {"min": min, "sum": sum, "max": max}[name](vs)
 
 
-def slice_postings(index: Index, lists: DataFrame, low: int, high: int, terms: list[str] | None = None) -> DataFrame:
+def slice_postings(index: Index, lists: DataFrame, low, high, terms: list[str] | None = None) -> DataFrame:
     """Postings of the workload's lists in bands low .. high; terms and bands reach the scan as filters. A list several types or queries use is read once."""
-    p = index.postings.where((F.col("band") >= low) & (F.col("band") <= high))
+    if isinstance(high, dict):
+        mine = F.lit(False)
+        for w in terms or sorted(high):
+            if at(low, w) <= at(high, w):
+                mine = mine | ((F.col("term") == w) & F.col("band").between(at(low, w), at(high, w)))
+        p = index.postings.where(mine)
+    else:
+        p = index.postings.where((F.col("band") >= low) & (F.col("band") <= high))
     if terms:
         p = p.where(F.col("term").isin(terms))
     return p.join(F.broadcast(lists.select("query_id", "etype", "term", "weight")), "term")
 
 
-def sequential_access(index: Index, lists: DataFrame, low: int, high: int, scoring: Scoring, dead: DataFrame | None = None, terms: list[str] | None = None) -> DataFrame:
+def sequential_access(index: Index, lists: DataFrame, low, high, scoring: Scoring, dead: DataFrame | None = None, terms: list[str] | None = None) -> DataFrame:
     """What a slice adds: (query_id, etype, entity_id, term, num_seen, ag). Entities pruned before are not met again."""
     x = slice_postings(index, lists, low, high, terms).join(index.corpus.mentions, ["etype", "doc_id"])
     if dead is not None:
@@ -134,7 +146,7 @@ def sequential_access(index: Index, lists: DataFrame, low: int, high: int, scori
     return x.groupBy(*KEY, "term").agg(F.count("*").alias("num_seen"), scoring.agg.agg(F.col("impact"), F.col("weight")).cast("long").alias("ag"))
 
 
-def restricted_access(index: Index, lists: DataFrame, low: int, high: int, scoring: Scoring, live: DataFrame, terms: list[str] | None = None) -> DataFrame:
+def restricted_access(index: Index, lists: DataFrame, low, high, scoring: Scoring, live: DataFrame, terms: list[str] | None = None) -> DataFrame:
     """The same, for entities in ``live`` (query_id, etype, entity_id) only: mentions shrink before the join with postings."""
     m = index.corpus.mentions.join(live, ["etype", "entity_id"])
     x = slice_postings(index, lists, low, high, terms).join(m, ["query_id", "etype", "doc_id"])
@@ -199,6 +211,3 @@ def package_bounds(cand: DataFrame, bounds: DataFrame, unseen: DataFrame, types:
     keys = [f"e_{i + 1}" for i in range(len(types))]
     return x.select("query_id", *keys, scoring.package.of(lbs).cast("long").alias("lb"), scoring.package.of(ubs).cast("long").alias("ub"), ok.alias("valid_now"))
 
-
-def query_table(index: Index, queries: list[Query]) -> DataFrame:
-    return query_terms(index.spark, queries)

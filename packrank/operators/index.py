@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Shares of a list, in thousandths, that bands 0, 1, 2, ... reach up to; the last band holds the rest.
-BAND_ENDS = (50, 250)
+from ..model import local
+
+#: Shares of a list, in thousandths, that bands 0, 1, 2, ... reach up to, each four times the one before; the last band holds the rest.
+BAND_ENDS = (8, 32, 125, 500)
 
 
 def exact_blocks(postings: DataFrame, rows: int = 1) -> DataFrame:
@@ -38,7 +40,7 @@ def write_index(banded: DataFrame, path: str, buckets: int = 64, files: int = 20
 
 def read_index(spark, path: str, terms: list[str], buckets: int = 64) -> DataFrame:
     """Only the folders and row groups of the terms."""
-    want = spark.createDataFrame([(t,) for t in terms], "term string").select(F.pmod(F.xxhash64("term"), F.lit(buckets)).alias("b")).distinct()
+    want = local(spark, [(t,) for t in terms], "term string").select(F.pmod(F.xxhash64("term"), F.lit(buckets)).alias("b")).distinct()
     ids = [r["b"] for r in want.collect()]
     return spark.read.parquet(path).where(F.col("term_bucket").isin(ids) & F.col("term").isin(terms)).drop("term_bucket")
 
@@ -69,7 +71,19 @@ def impact_histogram(postings: DataFrame, mentions: DataFrame, width: int = 10)
     return postings.join(mentions, "doc_id").groupBy("term", "etype", "entity_id", F.floor(F.col("impact") / width).alias("bin")).agg(F.count("*").alias("n"))
 
 
-def append_documents(index: DataFrame, batch: DataFrame, caps: DataFrame, batch_caps: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(postings, caps) after a batch of new documents; the sum of caps stays a bound until cardinalities are counted anew."""
-    both = caps.select("term", "etype", "max_card").union(batch_caps.select("term", "etype", "max_card"))
-    return index.unionByName(batch), both.groupBy("term", "etype").agg(F.sum("max_card").alias("max_card"))
+def append_documents(banded: DataFrame, top: DataFrame, caps: DataFrame, postings: DataFrame, mentions: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(postings with bands, heavy entities, caps) after a batch of new documents, given by its postings and mentions.
+
+    A new posting goes to the first band whose least impact it reaches, so bands stay in order. Scores of heavy entities stay exact: the batch's aggregates (sums) are added.
+    Caps grow by the batch's largest cardinality among the others: a bound until cardinalities are counted anew. New lists are one band.
+    """
+    edges = band_stats(banded).groupBy("term").agg(F.sort_array(F.collect_list(F.struct("band", "lo"))).alias("edges"))
+    fits = F.filter("edges", lambda x: F.col("impact") >= x["lo"])
+    band = F.when(F.col("edges").isNull(), 0).when(F.size(fits) > 0, F.element_at(fits, 1)["band"]).otherwise(F.element_at("edges", -1)["band"])
+    new = postings.join(F.broadcast(edges), "term", "left").select("term", "doc_id", "impact", band.cast("int").alias("band"))
+    cards = cardinalities(postings, mentions).withColumnRenamed("card", "c").withColumnRenamed("score", "s")
+    key = ["term", "etype", "entity_id"]
+    grown = top.join(cards, key, "left").select(*key, (F.col("card") + F.coalesce("c", F.lit(0))).alias("card"), (F.col("score") + F.coalesce("s", F.lit(0))).alias("score"))
+    more = cards.join(top.select(*key), key, "left_anti").groupBy("term", "etype").agg(F.max("c").alias("max_card"))
+    both = caps.select("term", "etype", "max_card").unionByName(more).groupBy("term", "etype").agg(F.sum("max_card").alias("max_card"))
+    return banded.unionByName(new), grown, both

@@ -23,7 +23,7 @@ TRACE = "query_id long, round int, method string, phase string, postings_read lo
 @dataclass
 class Options:
     """``release``: drop entities that no live package needs. ``bound``: tight, or loose as in a rank join. ``ties``: deterministic (strict tests, ids decide) or any.
-    ``finish``: exact_scores or certain_set. ``schedule``: bands by round, or None for one band a round."""
+    ``finish``: exact_scores or certain_set. ``schedule``: even reads one band of every list a round; informed (one query at a time) spends as many bands where frontiers fall most for the entities that wait."""
 
     scoring: Scoring = field(default_factory=Scoring)
     frontier: str = "next"
@@ -34,6 +34,7 @@ class Options:
     remaining: str = "rest"
     terminal: bool = True
     max_rounds: int = 1000
+    schedule: str = "even"
 
 
 @dataclass
@@ -42,6 +43,8 @@ class Outcome:
     trace: list[tuple]
     candidates: DataFrame | None = None
     bounds: DataFrame | None = None
+    #: Seconds spent on choosing what to read next.
+    planning: float = 0.0
 
     def trace_frame(self, spark) -> DataFrame:
         return spark.createDataFrame(self.trace, TRACE)
@@ -79,19 +82,29 @@ def joint_topk(index: Index, queries: list[Query], options: Options = Options(),
     cand = expand(index, seen, None) if index.top is not None else local(spark, [], "query_id long, " + ", ".join(f"{k} long" for k in keys))
     dead: DataFrame | None = None
     restricted: set[int] = set()
-    trace, floor = [], {q.query_id: -1 for q in queries}
+    trace, floor, planning = [], {q.query_id: -1 for q in queries}, 0.0
     everyone = {q.query_id for q in queries}
-    last, cursor, rnd = lists.last_band, -1, 0
+    if options.schedule == "informed" and len(queries) > 1:
+        raise ValueError("an informed schedule serves one query")
+    last, rnd = lists.last_band, 0
+    cursor = dict.fromkeys(lists.terms, -1)
+    waiting = dict.fromkeys(lists.terms, 1)
     bounds = None
     scored = None
-    while rnd == 0 or cursor < last:
+    while rnd == 0 or min(cursor.values()) < last:
         t0, rnd = time.time(), rnd + 1
-        low = cursor + 1
-        cursor = last if options.terminal and restricted == everyone or rnd >= options.max_rounds else min(last, cursor + 1)
+        low = {w: c + 1 for w, c in cursor.items()}
+        plan = dict.fromkeys(cursor, 1)
+        if options.schedule == "informed":
+            plan = informed_order(lists, queries[0], waiting, cursor, len(cursor))
+            plan = plan if any(plan.values()) else dict.fromkeys(cursor, 1)
+        planned = time.time() - t0
+        end = options.terminal and restricted == everyone or rnd >= options.max_rounds
+        cursor = {w: last if end else min(last, c + plan.get(w, 0)) for w, c in cursor.items()}
         table = lists.table(cursor)
         free = everyone - restricted
-        more = None
-        if low <= cursor:
+        more, fresh = None, None
+        if any(low[w] <= cursor[w] for w in cursor):
             if free:
                 more = sequential_access(index, lists.table(cursor, free), low, cursor, sc, dead, lists.terms)
             if restricted:
@@ -101,8 +114,12 @@ def joint_topk(index: Index, queries: list[Query], options: Options = Options(),
                 x = restricted_access(index, lists.table(cursor, restricted), low, cursor, sc, live, lists.terms)
                 more = x if more is None else more.unionByName(x)
         if more is not None:
+            more = durable(more)
+            # Packages of an entity are looked up when it is first met; those pruned since never come back.
+            fresh = more.select(*KEY).distinct().join(seen.select(*KEY).distinct(), KEY, "left_anti")
+            fresh = fresh.where(~F.col("query_id").isin(sorted(restricted))) if restricted else fresh
+            cand = expand(index, fresh, cand.select("query_id", *keys))
             seen = durable(merge_seen(seen, more, sc))
-        cand = expand(index, seen.where(~F.col("query_id").isin(sorted(restricted))) if restricted else seen, cand.select("query_id", *keys))
         bounds = entity_bounds(index, seen, table, sc, options.remaining)
         scored = durable(package_bounds(cand, bounds, unseen_table(lists, cursor, sc), corpus.types, sc))
         # One job gives each query's k-th proven lower bound and what is left above it.
@@ -117,20 +134,24 @@ def joint_topk(index: Index, queries: list[Query], options: Options = Options(),
         if options.release:
             keep = members(cand, corpus.types)
             gone = seen.select(*KEY).distinct().join(keep, KEY, "left_anti")
-            dead = gone if dead is None else dead.union(gone)
-            seen = seen.join(keep, KEY, "left_semi")
+            dead = durable(gone if dead is None else dead.unionByName(gone))
+            seen = durable(seen.join(keep, KEY, "left_semi"))
+            if options.schedule == "informed":
+                held = {r["etype"]: r["n"] for r in seen.groupBy("etype").agg(F.countDistinct("entity_id").alias("n")).collect()}
+                waiting = {w: sum(held.get(t, 0) for t, ws in queries[0].words.items() if w in ws) for w in cursor}
         best: dict[int, dict[str, int]] = {}
         if options.bound == "loose":
             for r in bounds.groupBy("query_id", "etype").agg(F.max("ub").alias("u")).collect():
                 best.setdefault(r["query_id"], {})[r["etype"]] = r["u"]
         sec = time.time() - t0
+        planning += planned
         done = 0
         for q in queries:
             i = q.query_id
             limit = lists.tight(q, cursor, sc) if options.bound == "tight" else lists.loose(q, cursor, sc, best.get(i, {}))
             beyond = lambda a, b: a > b if options.ties == "deterministic" else a >= b
             phase = "restricted" if i in restricted else "sequential"
-            if floor[i] >= 0 and (beyond(floor[i], limit) or (limit == 0 and cursor >= last)):
+            if floor[i] >= 0 and (beyond(floor[i], limit) or (limit == 0 and min(cursor.values()) >= last)):
                 restricted.add(i)
             s = stats.get(i)
             certain = i in restricted and s is not None and (s["rest"] is None or beyond(floor[i], s["rest"]))
@@ -141,7 +162,23 @@ def joint_topk(index: Index, queries: list[Query], options: Options = Options(),
             break
     w = Window.partitionBy("query_id").orderBy(F.desc("lb"), *keys)
     top = cand.where("valid_now").withColumn("rank", F.row_number().over(w)).join(F.broadcast(ks), "query_id").where("rank <= k").select("query_id", "rank", *keys, F.col("lb").alias("score"))
-    return Outcome(top, trace, scored, bounds)
+    return Outcome(top, trace, scored, bounds, planning)
+
+
+def informed_order(lists: Lists, query: Query, waiting: dict[str, int], cursors: dict[str, int], budget: int) -> dict[str, int]:
+    """Bands to read from each list in the next period: a small knapsack that maximises the expected fall of frontiers times the entities that wait on the list."""
+    terms = sorted({w for ws in query.words.values() for w in ws})
+    gain = {w: [0] + [waiting.get(w, 0) * (lists.frontier(w, cursors[w]) - lists.frontier(w, cursors[w] + n)) for n in range(1, budget + 1)] for w in terms}
+    best_of: dict[int, tuple[int, dict[str, int]]] = {0: (0, {})}
+    for w in terms:
+        step: dict[int, tuple[int, dict[str, int]]] = {}
+        for used, (value, plan) in best_of.items():
+            for n in range(budget - used + 1):
+                v = value + gain[w][n]
+                if used + n not in step or v > step[used + n][0]:
+                    step[used + n] = (v, plan | {w: n})
+        best_of = step
+    return max(best_of.items(), key=lambda x: (x[1][0], -x[0]))[1][1]
 
 
 def top_entities(index: Index, queries: list[Query], depths: dict[tuple[int, str], int], options: Options = Options(), method: str = "two_phase") -> Outcome:
@@ -159,7 +196,7 @@ def top_entities(index: Index, queries: list[Query], depths: dict[tuple[int, str
     while rnd == 0 or cursor < last:
         t0, rnd, low = time.time(), rnd + 1, cursor + 1
         final = settled == pairs
-        cursor = last if final else min(last, cursor + 1)
+        cursor = min(last, cursor + 1)
         table = lists.table(cursor)
         if low <= cursor:
             access = restricted_access(index, table, low, cursor, sc, seen.select(*KEY).distinct(), lists.terms) if final else sequential_access(index, table, low, cursor, sc, dead, lists.terms)
@@ -172,9 +209,10 @@ def top_entities(index: Index, queries: list[Query], depths: dict[tuple[int, str
         mk = local(spark, [(i, t, floors.get((i, t), -1)) for i, t in sorted(pairs)], "query_id long, etype string, mk long")
         alive = bounds.join(F.broadcast(mk), ["query_id", "etype"]).where(F.col("ub") >= F.col("mk")).select(*KEY, "lb", "ub", "proven")
         gone = seen.select(*KEY).distinct().join(alive, KEY, "left_anti")
-        dead = gone if dead is None else dead.union(gone)
-        seen = seen.join(alive, KEY, "left_semi")
-        counts = {r["query_id"]: r["n"] for r in alive.groupBy("query_id").agg(F.count("*").alias("n")).collect()}
+        dead = durable(gone if dead is None else dead.unionByName(gone))
+        seen = durable(seen.join(alive, KEY, "left_semi"))
+        left = {(r["query_id"], r["etype"]): (r["n"], r["gap"]) for r in alive.groupBy("query_id", "etype").agg(F.count("*").alias("n"), F.sum(F.col("ub") - F.col("lb")).alias("gap")).collect()}
+        counts = {i: sum(n for (j, _), (n, _) in left.items() if j == i) for i, _ in pairs}
         sec = time.time() - t0
         for q in queries:
             for t in q.words:
@@ -182,6 +220,9 @@ def top_entities(index: Index, queries: list[Query], depths: dict[tuple[int, str
                     settled.add((q.query_id, t))
             trace.append((q.query_id, rnd, method, "restricted" if final else "sequential", lists.read(q, low, cursor), lists.total(q), int(counts.get(q.query_id, 0)), 0, -1, -1, sec))
         bounds = alive
+        # The best of each type are known exactly and nobody else can reach them: the rest of the lists need not be read.
+        if settled == pairs and all(left.get(p, (0, 0)) == (int(depths[p]), 0) for p in pairs):
+            break
     w = Window.partitionBy("query_id", "etype").orderBy(F.desc("lb"), "entity_id")
     ranked = bounds.where("proven").withColumn("rnk", F.row_number().over(w)).join(F.broadcast(want), ["query_id", "etype"]).where("rnk <= d").select(*KEY, F.col("lb").alias("score"), "rnk")
     return Outcome(durable(ranked), trace)

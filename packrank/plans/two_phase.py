@@ -88,16 +88,23 @@ def depths_histogram(index: Index, queries: list[Query], scoring: Scoring, width
 
 
 def depths_sampling(corpus: Corpus, queries: list[Query], scoring: Scoring, digits: str = "0123") -> DataFrame:
-    """Depths from a sample of packages (by MD5 digit) whose entities are scored exactly; the k-th score is read off at k times the sample's share."""
+    """Depths from a sample of packages (by MD5 digit). Only entities of sampled packages are scored, by looking up their own documents; the k-th score is read off at k times the
+    sample's share, and the ranks that reach it are scaled by the share of a type's entities that were scored."""
     from ..sources.orders import thinned
 
-    sample = Corpus(corpus.types, corpus.postings, corpus.mentions, thinned(corpus.associations, digits))
-    s = durable(entity_scores(corpus, queries, scoring))
-    pk = packages(sample, s, queries, scoring)
+    sample = durable(thinned(corpus.associations, digits))
+    asked = None
+    for t, k in zip(corpus.types, corpus.keys, strict=True):
+        x = sample.select(F.lit(t).alias("etype"), F.col(k).alias("entity_id")).distinct()
+        asked = x if asked is None else asked.unionByName(x)
+    few = Corpus(corpus.types, corpus.postings, durable(corpus.mentions.join(asked, ["etype", "entity_id"], "left_semi")), sample)
+    s = durable(entity_scores(few, queries, scoring))
     small = [Query(q.query_id, max(1, round(q.k * len(digits) / 16)), q.words, q.weights) for q in queries]
-    top = best(pk, corpus.keys, small)
+    top = best(packages(few, s, small, scoring), corpus.keys, small)
     floor = top.groupBy("query_id").agg((F.count("*") * 1000).alias("n"), F.min("score").alias("mk"))
-    return _reaching(s, floor, corpus.types, queries, scoring)
+    count = lambda m, name: m.groupBy("etype").agg(F.countDistinct("entity_id").alias(name))
+    scale = count(corpus.mentions, "all_n").join(count(few.mentions, "few_n"), "etype")
+    return _reaching(s, floor, corpus.types, queries, scoring).join(F.broadcast(scale), "etype").select("query_id", "etype", F.ceil(F.col("depth") * F.col("all_n") / F.col("few_n")).cast("long").alias("depth"))
 
 
 def package_score_stats(corpus: Corpus, queries: list[Query], scoring: Scoring) -> DataFrame:
@@ -171,18 +178,3 @@ def random_access_topk(index: Index, queries: list[Query], options: Options = Op
             break
     return answers, fetched
 
-
-def informed_order(lists: Lists, query: Query, waiting: dict[str, int], cursors: dict[str, int], budget: int) -> dict[str, int]:
-    """Bands to read from each list in the next period: a small knapsack that maximises the expected fall of frontiers times the entities that wait on the list."""
-    terms = sorted({w for ws in query.words.values() for w in ws})
-    gain = {w: [0] + [waiting.get(w, 0) * (lists.frontier(w, cursors[w]) - lists.frontier(w, cursors[w] + n)) for n in range(1, budget + 1)] for w in terms}
-    best_of: dict[int, tuple[int, dict[str, int]]] = {0: (0, {})}
-    for w in terms:
-        step: dict[int, tuple[int, dict[str, int]]] = {}
-        for used, (value, plan) in best_of.items():
-            for n in range(budget - used + 1):
-                v = value + gain[w][n]
-                if used + n not in step or v > step[used + n][0]:
-                    step[used + n] = (v, plan | {w: n})
-        best_of = step
-    return max(best_of.items(), key=lambda x: (x[1][0], -x[0]))[1][1]

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+import uuid
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -14,11 +16,12 @@ from .operators import index as ix
 from .operators.bounds import Index, Lists, entity_bounds, restricted_access, sequential_access
 from .plans import measures
 from .plans.exact import best, entity_scores, exact_topk, exact_topk_sql, packages, pseudo_document_scores, score_sql, topk_sql
-from .plans.loop import Options, joint_topk
-from .plans.two_phase import depths_exact, informed_order, package_score_stats, random_access_topk, rank_join, ranked, two_phase
+from .plans.loop import Options, informed_order, joint_topk, members
+from .plans.merge import merge_lists
+from .plans.two_phase import depths_exact, package_score_stats, random_access_topk, rank_join, ranked, two_phase
 from .plans.workloads import Q1, Q2, Q3, Q4, Q5, Q6, Q15, make_workload
 from .sources import orders, others, toy
-from .storage import durable
+from .storage import durable, shared_dir
 from .streaming import events as ev
 
 QUERIES: dict = {}
@@ -40,16 +43,22 @@ def ord_sql(tail: str, assoc: str = "traded_same_nation", extra: str = "") -> st
 
 
 def ord_index(spark: SparkSession, sf_dir: str, name: str = "traded_same_nation", heavy: float = 0.01, only: list[Query] | None = None) -> Index:
-    """Bands, caps and heavy entities of the orders corpus; ``only`` limits lists to a workload's terms."""
-    c = orders.corpus(spark, sf_dir, name)
-    p = c.postings
-    if only:
-        p = p.where(F.col("term").isin(sorted({w for q in only for ws in q.words.values() for w in ws})))
-    c = Corpus(c.types, p, durable(c.mentions.where(F.col("etype").isin(*c.types))), durable(c.associations))
-    banded = durable(ix.bands(p))
-    c.postings = banded
-    top, caps = ix.heavy(durable(ix.cardinalities(banded, c.mentions)), c.mentions, heavy)
-    return Index(c, banded, ix.band_stats(banded), caps, durable(top))
+    """The stored index of the orders corpus: bands in term buckets, statistics, caps, heavy entities, mentions, associations. Built once a session and folder; later calls read the
+    buckets of a workload's terms (``only``)."""
+    store = spark.__dict__.setdefault("_packrank_index", {})
+    if (sf_dir, name, heavy) not in store:
+        t0 = time.time()
+        c = orders.corpus(spark, sf_dir, name)
+        path = f"{shared_dir(spark)}/index-{uuid.uuid4().hex}"
+        ix.write_index(ix.bands(c.postings), path, 16, 16)
+        banded = spark.read.parquet(path).drop("term_bucket")
+        mentions = durable(c.mentions.where(F.col("etype").isin(*c.types)))
+        top, caps = ix.heavy(durable(ix.cardinalities(banded, mentions)), mentions, heavy)
+        store[(sf_dir, name, heavy)] = path, c.types, mentions, durable(c.associations), durable(ix.band_stats(banded)), durable(caps), durable(top), time.time() - t0
+    path, types, mentions, associations, stats, caps, top, _ = store[(sf_dir, name, heavy)]
+    terms = sorted({w for q in only for ws in q.words.values() for w in ws}) if only else None
+    banded = ix.read_index(spark, path, terms, 16) if terms else spark.read.parquet(path).drop("term_bucket")
+    return Index(Corpus(types, banded, mentions, associations), banded, stats, caps, top)
 
 
 # --- worked example -------------------------------------------------------------------------------------------------------------------------
@@ -120,12 +129,12 @@ def ord_mentions(spark, sf_dir):
     return orders.mentions(spark, sf_dir)
 
 
-@query("ord_blocks", ord_sql("SELECT term, doc_id, impact, ((row_number() OVER (PARTITION BY term ORDER BY impact DESC, doc_id) - 1) // 100)::INT AS band FROM postings WHERE term LIKE 'b:%'"))
+@query("ord_blocks", ord_sql("SELECT term, doc_id, impact, ((row_number() OVER (PARTITION BY term ORDER BY impact DESC, doc_id) - 1) // 100)::INT AS band FROM postings"))
 def ord_blocks(spark, sf_dir):
-    return ix.exact_blocks(orders.postings(spark, sf_dir).where("term LIKE 'b:%'"), 100).select("term", "doc_id", "impact", "band")
+    return ix.exact_blocks(orders.postings(spark, sf_dir), 100).select("term", "doc_id", "impact", "band")
 
 
-_BANDS = "hh AS (SELECT term, impact, count(*) AS n FROM postings GROUP BY ALL), hb AS (SELECT *, coalesce(sum(n) OVER (PARTITION BY term ORDER BY impact DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before, sum(n) OVER (PARTITION BY term) AS total FROM hh), bd AS (SELECT term, impact, n, CASE WHEN before * 1000 < total * 50 THEN 0 WHEN before * 1000 < total * 250 THEN 1 ELSE 2 END AS band FROM hb)"
+_BANDS = "hh AS (SELECT term, impact, count(*) AS n FROM postings GROUP BY ALL), hb AS (SELECT *, coalesce(sum(n) OVER (PARTITION BY term ORDER BY impact DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before, sum(n) OVER (PARTITION BY term) AS total FROM hh), bd AS (SELECT term, impact, n, CASE WHEN before * 1000 < total * 8 THEN 0 WHEN before * 1000 < total * 32 THEN 1 WHEN before * 1000 < total * 125 THEN 2 WHEN before * 1000 < total * 500 THEN 3 ELSE 4 END AS band FROM hb)"
 
 
 @query("ord_list_stats", ord_sql("SELECT term, band, sum(n)::BIGINT AS n, max(impact) AS hi, min(impact) AS lo FROM bd GROUP BY term, band", extra=_BANDS))
@@ -133,13 +142,13 @@ def ord_list_stats(spark, sf_dir):
     return ix.band_stats(ix.bands(orders.postings(spark, sf_dir)))
 
 
-_CARDS = "cd AS (SELECT term, etype, entity_id, count(*) AS card, sum(impact)::BIGINT AS score FROM postings JOIN mentions USING (doc_id) WHERE term LIKE 'b:%' AND etype IN ('customer', 'supplier') GROUP BY ALL)"
+_CARDS = "cd AS (SELECT term, etype, entity_id, count(*) AS card, sum(impact)::BIGINT AS score FROM postings JOIN mentions USING (doc_id) GROUP BY ALL)"
 _HEAVY = _CARDS + ", sz AS (SELECT etype, count(DISTINCT entity_id) AS entities FROM mentions GROUP BY etype), hv AS (SELECT cd.*, row_number() OVER (PARTITION BY term, etype ORDER BY card DESC, entity_id) AS rn, greatest(1, floor(entities * 0.01)) AS x FROM cd JOIN sz USING (etype))"
 
 
 def _cards(spark, sf_dir):
-    m = orders.mentions(spark, sf_dir).where("etype IN ('customer', 'supplier')")
-    return ix.cardinalities(orders.postings(spark, sf_dir).where("term LIKE 'b:%'"), m), m
+    m = orders.mentions(spark, sf_dir)
+    return ix.cardinalities(orders.postings(spark, sf_dir), m), m
 
 
 @query("ord_cardinality", ord_sql("SELECT term, etype, entity_id, card, score FROM cd", extra=_CARDS))
@@ -271,13 +280,58 @@ def ord_sequential_slice(spark, sf_dir):
     return sequential_access(i, Lists(i, [Q1]).table(1), 0, 1, Scoring()).select("etype", "term", "entity_id", "num_seen", "ag")
 
 
-@query("ord_restricted_slice", ord_sql("SELECT etype, term, entity_id, num_seen, ag FROM sl WHERE entity_id % 7 = 0", extra=_SLICE))
+@query("ord_restricted_slice", ord_sql("SELECT etype, term, entity_id, num_seen, ag FROM sl WHERE (etype = 'customer' AND entity_id IN (SELECT e_1 FROM assoc)) OR (etype = 'supplier' AND entity_id IN (SELECT e_2 FROM assoc))", extra=_SLICE))
 def ord_restricted_slice(spark, sf_dir):
+    """A slice for the entities that some package holds."""
     i = ord_index(spark, sf_dir, only=[Q1])
-    live = i.corpus.mentions.where("entity_id % 7 = 0").select(F.lit(1).cast("long").alias("query_id"), "etype", "entity_id").distinct()
+    live = members(i.corpus.associations.select(F.lit(1).cast("long").alias("query_id"), *i.corpus.keys), i.corpus.types)
     return restricted_access(i, Lists(i, [Q1]).table(1), 0, 1, Scoring(), live).select("etype", "term", "entity_id", "num_seen", "ag")
 
 
+@query("ord_topk_informed", _ANSWER)
+def ord_topk_informed(spark, sf_dir):
+    """Lists are read at their own pace: bands go where frontiers fall most for the entities that wait."""
+    return joint_topk(ord_index(spark, sf_dir, only=[Q1]), [Q1], Options(schedule="informed")).answers
+
+
+@query("ord_topk_certain_set", ord_sql("SELECT query_id, e_1, e_2 FROM top", extra=topk_sql([Q1], orders.ASSOCIATIONS["traded_same_nation"])))
+def ord_topk_certain_set(spark, sf_dir):
+    """Ends when the set is certain, before its scores are exact."""
+    return joint_topk(ord_index(spark, sf_dir, only=[Q1]), [Q1], Options(finish="certain_set")).answers.select("query_id", "e_1", "e_2")
+
+
+@query("ord_topk_any_ties", ord_sql("SELECT query_id, rank, score FROM top", extra=topk_sql([Q1], orders.ASSOCIATIONS["traded_same_nation"])))
+def ord_topk_any_ties(spark, sf_dir):
+    """Any of the packages tied at the k-th score may be in; the scores are the same."""
+    return joint_topk(ord_index(spark, sf_dir, only=[Q1]), [Q1], Options(ties="any")).answers.select("query_id", "rank", "score")
+
+
+@query("ord_topk_after_append", _ANSWER)
+def ord_topk_after_append(spark, sf_dir):
+    """An index of four fifths of the orders takes in the last fifth, then answers by early stopping as the whole does."""
+    c = orders.corpus(spark, sf_dir)
+    p, m = durable(c.postings.where(F.col("term").isin(*sorted({w for ws in Q1.words.values() for w in ws})))), durable(c.mentions.where(F.col("etype").isin(*c.types)))
+    late = F.col("doc_id") % 5 == 4
+    banded = durable(ix.bands(p.where(~late)))
+    top, caps = ix.heavy(durable(ix.cardinalities(banded, m.where(~late))), m.where(~late))
+    banded, top, caps = (durable(x) for x in ix.append_documents(banded, durable(top), durable(caps), p.where(late), m.where(late)))
+    return joint_topk(Index(Corpus(c.types, banded, m, durable(c.associations)), banded, ix.band_stats(banded), caps, top), [Q1]).answers
+
+
+@query("ord_merged_documents", ord_sql("SELECT doc_id, score FROM (SELECT doc_id, sum(impact)::BIGINT AS score, row_number() OVER (ORDER BY sum(impact) DESC, doc_id) AS rn FROM postings WHERE term IN ('w:red', 'w:blue', 'w:bolt') GROUP BY doc_id) WHERE rn <= 20"))
+def ord_merged_documents(spark, sf_dir):
+    """The best documents over three lists, merged without random access."""
+    return merge_lists(ord_index(spark, sf_dir), ("w:red", "w:blue", "w:bolt"), 20)[0]
+
+
+@query("ord_confidence", ord_sql("SELECT 1::BIGINT AS query_id, rank, e_1, e_2, score FROM (SELECT e_1, e_2, round((a.score + b.score) * ((1 + e_1 % 4) / 4.0::DOUBLE))::BIGINT AS score, row_number() OVER (ORDER BY round((a.score + b.score) * ((1 + e_1 % 4) / 4.0::DOUBLE)) DESC, e_1, e_2)::INT AS rank FROM assoc JOIN es a ON a.etype = 'customer' AND a.entity_id = e_1 JOIN es b ON b.etype = 'supplier' AND b.entity_id = e_2) WHERE rank <= 5", extra=score_sql([Q1], Scoring())))
+def ord_confidence(spark, sf_dir):
+    """Packages that hold with a confidence only."""
+    c = orders.corpus(spark, sf_dir)
+    sure = Corpus(c.types, c.postings, c.mentions, c.associations.withColumn("confidence", (1 + F.col("e_1") % 4) / F.lit(4.0)))
+    return exact_topk(sure, [Q1], confidence="confidence")
+
+
 # --- orders: measures --------------------------------------------------------------------------------------------------------------------------
 _RANKS = topk_sql([Q1], orders.ASSOCIATIONS["traded_same_nation"]) + ", rn AS (SELECT *, row_number() OVER (PARTITION BY etype ORDER BY score DESC, entity_id) AS rnk FROM es), us AS (SELECT DISTINCT 'customer' AS etype, e_1 AS entity_id FROM top UNION ALL SELECT DISTINCT 'supplier', e_2 FROM top), dp AS (SELECT etype, max(rnk) AS depth FROM rn JOIN us USING (etype, entity_id) GROUP BY etype)"
 
@@ -336,6 +390,12 @@ def ord_workload_joint(spark, sf_dir):
     return joint_topk(ord_index(spark, sf_dir, only=_WLJ), _WLJ).answers
 
 
+@query("ord_workload_two_phase", ord_sql("SELECT * FROM top", extra=topk_sql(_WLJ, ("customer", "supplier"))))
+def ord_workload_two_phase(spark, sf_dir):
+    """The same eight queries through both phases; depths are known beforehand, as the baseline's best case has it."""
+    return two_phase(ord_index(spark, sf_dir, only=_WLJ), _WLJ).answers
+
+
 @query("ord_coefficient_distribution", ord_sql("SELECT c, count(*) AS cases FROM (SELECT (max(rnk) * 1000 // min(k) // 1000)::BIGINT AS c FROM rn JOIN us USING (query_id, etype, entity_id) JOIN ks USING (query_id) GROUP BY query_id, etype) GROUP BY c", extra=topk_sql(_WL, ("customer", "supplier")) + ", rn AS (SELECT *, row_number() OVER (PARTITION BY query_id, etype ORDER BY score DESC, entity_id) AS rnk FROM es), us AS (SELECT DISTINCT query_id, 'customer' AS etype, e_1 AS entity_id FROM top UNION ALL SELECT DISTINCT query_id, 'supplier', e_2 FROM top)"))
 def ord_coefficient_distribution(spark, sf_dir):
     return measures.coefficient_distribution(measures.ranking_coefficients(orders.corpus(spark, sf_dir), _WL, Scoring()))
@@ -344,7 +404,10 @@ def ord_coefficient_distribution(spark, sf_dir):
 _THIN = {"d1": "0", "d4": "0123", "d16": "0123456789abcdef"}
 
 
-@query("assoc_density_sweep", ord_sql(" UNION ALL ".join(f"SELECT '{s}' AS density, rank, e_1, e_2, score FROM (SELECT e_1, e_2, (a.score + b.score)::BIGINT AS score, row_number() OVER (ORDER BY a.score + b.score DESC, e_1, e_2)::INT AS rank FROM assoc JOIN es a ON a.etype = 'customer' AND a.entity_id = e_1 JOIN es b ON b.etype = 'supplier' AND b.entity_id = e_2 WHERE substr(md5(e_1 || '-' || e_2), 1, 1) IN ({', '.join(repr(c) for c in p)})) WHERE rank <= 5" for s, p in _THIN.items()), "same_nation", score_sql([Q1], Scoring())))
+_DENSITY = ord_sql(" UNION ALL ".join(f"SELECT '{s}' AS density, rank, e_1, e_2, score FROM (SELECT e_1, e_2, (a.score + b.score)::BIGINT AS score, row_number() OVER (ORDER BY a.score + b.score DESC, e_1, e_2)::INT AS rank FROM assoc JOIN es a ON a.etype = 'customer' AND a.entity_id = e_1 JOIN es b ON b.etype = 'supplier' AND b.entity_id = e_2 WHERE substr(md5(e_1 || '-' || e_2), 1, 1) IN ({', '.join(repr(c) for c in p)})) WHERE rank <= 5" for s, p in _THIN.items()), "same_nation", score_sql([Q1], Scoring()))
+
+
+@query("assoc_density_sweep", _DENSITY)
 def assoc_density_sweep(spark, sf_dir):
     c = orders.corpus(spark, sf_dir, "same_nation")
     s = durable(entity_scores(c, [Q1]))
@@ -355,7 +418,18 @@ def assoc_density_sweep(spark, sf_dir):
     return reduce(DataFrame.unionByName, out)
 
 
-_KW = [q for n in range(1, 5) for q in make_workload(("customer", "supplier"), 5, (n, n), seed=20 + n, first_id=1000 * n)]
+@query("density_sweep_joint", _DENSITY)
+def density_sweep_joint(spark, sf_dir):
+    """The sweep by early stopping, on one stored index."""
+    i = ord_index(spark, sf_dir, "same_nation", only=[Q1])
+    out = []
+    for name, digits in _THIN.items():
+        c = Corpus(i.corpus.types, i.postings, i.corpus.mentions, durable(orders.thinned(i.corpus.associations, digits)))
+        out.append(joint_topk(Index(c, i.postings, i.stats, i.caps, i.top), [Q1]).answers.select(F.lit(name).alias("density"), "rank", *c.keys, "score"))
+    return reduce(DataFrame.unionByName, out)
+
+
+_KW = [q for n in range(1, 5) for q in make_workload(("customer", "supplier"), 50, (n, n), seed=20 + n, first_id=1000 * n)]
 
 
 @query("keyword_sweep", ord_sql("SELECT * FROM top", extra=topk_sql(_KW, ("customer", "supplier"))))
@@ -373,7 +447,7 @@ def mention_sweep(spark, sf_dir):
 
 
 # --- documents, pages, conversations -----------------------------------------------------------------------------------------------------------------
-_DOC = r"WITH tk AS (SELECT doc_id, unnest(list_filter(regexp_split_to_array(lower(text), '[^a-zà-ÿ]+'), lambda w: w <> '')) AS term FROM documents WHERE lang = 'en'), tc AS (SELECT term, doc_id, count(*) AS tf FROM tk GROUP BY ALL), gz AS (SELECT term FROM tc GROUP BY term HAVING count(*) BETWEEN 5 AND 30), gm AS (SELECT 'g' || ((('0x' || substr(md5(term), 1, 1))::INT) % 9) AS etype, doc_id, ('0x' || substr(md5(term), 1, 15))::BIGINT AS entity_id FROM tc JOIN gz USING (term))"
+_DOC = r"WITH tk AS (SELECT doc_id, unnest(list_filter(regexp_split_to_array(lower(text), '[^a-zà-ÿ]+'), lambda w: w <> '')) AS term FROM documents WHERE lang = 'en'), tc AS (SELECT term, doc_id, count(*) AS tf FROM tk GROUP BY ALL), gz AS (SELECT term FROM tc GROUP BY term HAVING count(*) * 1000 BETWEEN 5 * (SELECT count(DISTINCT doc_id) FROM tc) AND 30 * (SELECT count(DISTINCT doc_id) FROM tc)), gm AS (SELECT 'g' || ((('0x' || substr(md5(term), 1, 1))::INT) % 9) AS etype, doc_id, ('0x' || substr(md5(term), 1, 15))::BIGINT AS entity_id FROM tc JOIN gz USING (term))"
 _CHI = ", aa AS (SELECT doc_id, entity_id AS e_1 FROM gm WHERE etype = 'g0'), bb AS (SELECT doc_id, entity_id AS e_2 FROM gm WHERE etype = 'g1'), nn AS (SELECT count(DISTINCT doc_id)::HUGEINT AS n FROM gm), ab AS (SELECT e_1, e_2, count(*)::HUGEINT AS n11 FROM aa JOIN bb USING (doc_id) GROUP BY ALL HAVING count(*) >= 3), na AS (SELECT e_1, count(*)::HUGEINT AS n1 FROM aa GROUP BY e_1), nb AS (SELECT e_2, count(*)::HUGEINT AS n2 FROM bb GROUP BY e_2), assoc AS (SELECT e_1, e_2 FROM ab JOIN na USING (e_1) JOIN nb USING (e_2), nn WHERE n11 * n > n1 * n2 AND (n11 * n - n1 * n2) * (n11 * n - n1 * n2) * n * 100 > n1 * n2 * (n - n1) * (n - n2) * 1083)"
 
 
@@ -401,19 +475,42 @@ def doc_topk(spark, sf_dir):
     return exact_topk(Corpus(c.types, c.postings, durable(c.mentions), c.associations), [_DQ])
 
 
-@query("doc_bm25")
-def doc_bm25(spark, sf_dir):
-    return relevance(term_counts(others.english(spark, sf_dir)), "bm25")
+_REL = ", ln_ AS (SELECT doc_id, sum(tf) AS len FROM tc GROUP BY doc_id), df_ AS (SELECT term, count(*) AS df FROM tc GROUP BY term), nn_ AS (SELECT count(*) AS n, avg(len) AS av FROM ln_)"
+_RELEVANCE = {
+    "binary": " SELECT term, doc_id, 1::BIGINT AS impact FROM tc",
+    "log_tf": " SELECT term, doc_id, round((1 + ln(tf)) * 1000000)::BIGINT AS impact FROM tc",
+    "tf_idf": _REL + " SELECT term, doc_id, round((1 + ln(tf)) * ln(n::DOUBLE / df) * 1000000)::BIGINT AS impact FROM tc JOIN df_ USING (term), nn_",
+    "bm25": _REL + " SELECT term, doc_id, round(ln(1 + (n - df + 0.5::DOUBLE) / (df + 0.5::DOUBLE)) * tf * (1.2::DOUBLE + 1) / (tf + 1.2::DOUBLE * (1 - 0.75::DOUBLE + 0.75::DOUBLE * len / av)) * 1000000)::BIGINT AS impact FROM tc JOIN df_ USING (term) JOIN ln_ USING (doc_id), nn_",
+}
 
 
-@query("page_topk")
+def _relevance(kind):
+    query(f"doc_{kind}", _DOC + _RELEVANCE[kind])(lambda spark, sf_dir: relevance(term_counts(others.english(spark, sf_dir)), kind))
+
+
+for _kind in _RELEVANCE:
+    _relevance(_kind)
+
+
+@query("doc_pattern_mentions", "WITH d AS (SELECT doc_id, source, coalesce(text, '') AS text FROM documents WHERE lang = 'en'), x AS (SELECT 'host' AS etype, doc_id, unnest(regexp_extract_all(text, '@([A-Za-z0-9-]+(?:\\.[A-Za-z0-9-]+)+)', 1)) AS x FROM d UNION ALL SELECT 'ip', doc_id, unnest(regexp_extract_all(text, '\\b([0-9]{1,3}(?:\\.[0-9]{1,3}){3})\\b', 1)) FROM d UNION ALL SELECT 'source', doc_id, source FROM d) SELECT DISTINCT etype, doc_id, ('0x' || substr(md5(x), 1, 15))::BIGINT AS entity_id FROM x")
+def doc_pattern_mentions(spark, sf_dir):
+    return others.pattern_mentions(others.english(spark, sf_dir))
+
+
+_PAGE = "WITH pg AS (SELECT page_id AS doc_id, regexp_replace(regexp_replace(coalesce(html, ''), '(?is)<script[^>]*>.*?</script>|<style[^>]*>.*?</style>|<!--.*?-->', ' ', 'g'), '<[^>]*>', ' ', 'g') AS text, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS h, regexp_extract(url, '^[a-z]+://[^/?#]+/([a-z]{2})/', 1) AS l FROM pages), postings AS (SELECT term, doc_id, count(*) AS impact FROM (SELECT doc_id, unnest(list_filter(regexp_split_to_array(lower(text), '[^a-zà-ÿ]+'), lambda w: w <> '')) AS term FROM pg) GROUP BY ALL), id AS (SELECT doc_id, ('0x' || substr(md5(h), 1, 15))::BIGINT AS hi, ('0x' || substr(md5(l), 1, 15))::BIGINT AS li, h, l FROM pg), mentions AS (SELECT DISTINCT 'host' AS etype, doc_id, hi AS entity_id FROM id WHERE h <> '' UNION ALL SELECT DISTINCT 'language', doc_id, li FROM id WHERE l <> ''), assoc AS (SELECT DISTINCT hi AS e_1, li AS e_2 FROM id WHERE h <> '' AND l <> ''), "
+_PQ = Query(1, 5, {"host": ("the",), "language": ("and",)})
+_CONV = "WITH cv AS (SELECT conv_id, turn, role, coalesce(text, '') AS text, conv_id || '-' || turn AS doc_id FROM conversations), postings AS (SELECT term, doc_id, count(*) AS impact FROM (SELECT doc_id, unnest(list_filter(regexp_split_to_array(lower(text), '[^a-zà-ÿ]+'), lambda w: w <> '')) AS term FROM cv) GROUP BY ALL), mentions AS (SELECT DISTINCT 'conversation' AS etype, doc_id, conv_id AS entity_id FROM cv UNION ALL SELECT DISTINCT 'role', doc_id, ('0x' || substr(md5(role), 1, 15))::BIGINT FROM cv), assoc AS (SELECT DISTINCT conv_id AS e_1, ('0x' || substr(md5(role), 1, 15))::BIGINT AS e_2 FROM cv), "
+_CQ = Query(1, 5, {"conversation": ("the",), "role": ("and",)})
+
+
+@query("page_topk", _PAGE + topk_sql([_PQ], ("host", "language")) + " SELECT * FROM top")
 def page_topk(spark, sf_dir):
-    return exact_topk(others.page_corpus(spark, sf_dir), [Query(1, 5, {"host": ("the",), "language": ("and",)})])
+    return exact_topk(others.page_corpus(spark, sf_dir), [_PQ])
 
 
-@query("conv_topk")
+@query("conv_topk", _CONV + topk_sql([_CQ], ("conversation", "role")) + " SELECT * FROM top")
 def conv_topk(spark, sf_dir):
-    return exact_topk(others.conversation_corpus(spark, sf_dir), [Query(1, 5, {"conversation": ("the",), "role": ("and",)})])
+    return exact_topk(others.conversation_corpus(spark, sf_dir), [_CQ])
 
 
 # --- events --------------------------------------------------------------------------------------------------------------------------------------
@@ -436,6 +533,17 @@ def evt_click_then_purchase(spark, sf_dir):
     return ev.bought_after_click(spark.read.parquet(f"{sf_dir}/events.parquet"))
 
 
+@query("evt_association_windows", _EVT + " SELECT time_bucket(INTERVAL 7 DAY, ts::TIMESTAMP, TIMESTAMP '1970-01-01') AS start, user_id AS e_1, key AS e_2, count(*) AS n FROM ee WHERE event_type = 'purchase' GROUP BY ALL")
+def evt_association_windows(spark, sf_dir):
+    """Snapshots of a dynamic association, week by week."""
+    return ev.association_windows(spark.read.parquet(f"{sf_dir}/events.parquet"))
+
+
+@query("evt_sessions", _EVT + ", b AS (SELECT *, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS first FROM ee WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), g AS (SELECT *, sum(first) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM b) SELECT min(ts)::TIMESTAMP AS start, (max(ts) + INTERVAL 30 MINUTE)::TIMESTAMP AS \"end\", user_id, sum(impact)::BIGINT AS score, count(*) AS n FROM g GROUP BY user_id, s")
+def evt_sessions(spark, sf_dir):
+    return ev.session_scores(spark.read.parquet(f"{sf_dir}/events.parquet"))
+
+
 # --- methods whose output is their own work ----------------------------------------------------------------------------------------------------------
 @query("joint_trace")
 def joint_trace(spark, sf_dir):
@@ -462,3 +570,28 @@ def informed_schedule_trace(spark, sf_dir):
 @query("synthetic_topk")
 def synthetic_topk(spark, sf_dir):
     return exact_topk(others.synthetic(spark), [Query(1, 5, {"s0": ("k1", "k2"), "s1": ("k3",)})])
+
+
+def _many_types(n: int, **size) -> tuple[Corpus, Query]:
+    c = others.synthetic(SparkSession.active(), n_types=n, **size)
+    return c, Query(n, 5, {t: (f"k{i % 10}",) for i, t in enumerate(c.types)})
+
+
+@query("type_sweep")
+def type_sweep(spark, sf_dir):
+    """Two to ten types over one generated corpus: the best packages' scores by number of types."""
+    out = []
+    for n in (2, 4, 6, 8, 10):
+        c, q = _many_types(n)
+        out.append(exact_topk(c, [q]).select(F.lit(n).alias("types"), "rank", "score"))
+    return reduce(DataFrame.unionByName, out)
+
+
+@query("document_sweep")
+def document_sweep(spark, sf_dir):
+    """More and more documents under as many mentions."""
+    out = []
+    for docs in (10_000, 20_000, 40_000):
+        c, q = _many_types(2, docs=docs)
+        out.append(exact_topk(c, [q]).select(F.lit(docs).alias("documents"), "rank", "score"))
+    return reduce(DataFrame.unionByName, out)

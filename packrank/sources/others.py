@@ -30,15 +30,16 @@ def word_id(term):
 
 
 def gazetteer_mentions(counts: DataFrame, n_types: int, low: int = 5, high: int = 30) -> DataFrame:
-    """Words in ``low`` .. ``high`` documents are entities of ``n_types`` types. The gazetteer grows with the vocabulary, so its join is left to the planner."""
-    names = counts.groupBy("term").agg(F.count("*").alias("df")).where(F.col("df").between(low, high)).select("term")
+    """Words in ``low`` .. ``high`` thousandths of the documents are entities of ``n_types`` types, whatever the size of the corpus. The gazetteer's join is left to the planner."""
+    n = counts.agg(F.countDistinct("doc_id")).first()[0]
+    names = counts.groupBy("term").agg(F.count("*").alias("df")).where((F.col("df") * 1000).between(low * n, high * n)).select("term")
     return counts.join(names, "term").select(word_type(F.col("term"), n_types).alias("etype"), "doc_id", word_id(F.col("term")).alias("entity_id"))
 
 
 def pattern_mentions(docs: DataFrame) -> DataFrame:
     """Hosts of e-mail addresses and IPv4 numbers as entities of types host and ip (id from MD5), and sources as type source."""
     found = lambda kind, rx: docs.select(F.lit(kind).alias("etype"), "doc_id", F.explode_outer(F.regexp_extract_all("text", F.lit(rx), 1)).alias("x")).where("x IS NOT NULL")
-    x = found("host", "@([A-Za-z0-9-]+(?:\\.[A-Za-z0-9-]+)+)").union(found("ip", "(?<![0-9.])([0-9]{1,3}(?:\\.[0-9]{1,3}){3})(?![0-9.])")).union(docs.select(F.lit("source"), "doc_id", "source"))
+    x = found("host", "@([A-Za-z0-9-]+(?:\\.[A-Za-z0-9-]+)+)").union(found("ip", "\\b([0-9]{1,3}(?:\\.[0-9]{1,3}){3})\\b")).union(docs.select(F.lit("source"), "doc_id", "source"))
     return x.select("etype", "doc_id", word_id(F.col("x")).alias("entity_id")).distinct()
 
 
