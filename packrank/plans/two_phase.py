@@ -119,14 +119,14 @@ def package_score_stats(corpus: Corpus, queries: list[Query], scoring: Scoring)
     return g.join(lower, ["query_id", "s_1"])
 
 
-def two_phase(index: Index, queries: list[Query], depths: str | dict[str, int] = "certified", options: Options = Options(), on_shortfall: str = "double") -> Outcome:
-    """First the best entities of each type, then a rank join. ``depths``: certified, membership, histogram, sampling, or given by type.
+def two_phase(index: Index, queries: list[Query], depths: str | dict = "certified", options: Options = Options(), on_shortfall: str = "double") -> Outcome:
+    """First the best entities of each type, then a rank join. ``depths``: certified, membership, histogram, sampling, or given by type or by (query, type).
 
     If the rank join is not certain of its answer, depths were too small: they double and the first phase runs again, which the trace shows.
     """
     corpus, sc = index.corpus, options.scoring
     if isinstance(depths, dict):
-        d = {(q.query_id, t): depths[t] for q in queries for t in q.words}
+        d = {(q.query_id, t): depths[(q.query_id, t)] if (q.query_id, t) in depths else depths.get(t, 1) for q in queries for t in q.words}
     else:
         rows = {"histogram": lambda: depths_histogram(index, queries, sc), "sampling": lambda: depths_sampling(corpus, queries, sc)}.get(depths, lambda: depths_exact(corpus, queries, sc, depths))().collect()
         got = {(r["query_id"], r["etype"]): r["depth"] for r in rows}

@@ -539,9 +539,9 @@ def evt_association_windows(spark, sf_dir):
     return ev.association_windows(spark.read.parquet(f"{sf_dir}/events.parquet"))
 
 
-@query("evt_sessions", _EVT + ", b AS (SELECT *, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS first FROM ee WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), g AS (SELECT *, sum(first) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM b) SELECT min(ts)::TIMESTAMP AS start, (max(ts) + INTERVAL 30 MINUTE)::TIMESTAMP AS \"end\", user_id, sum(impact)::BIGINT AS score, count(*) AS n FROM g GROUP BY user_id, s")
+@query("evt_sessions", _EVT + ", b AS (SELECT *, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS first FROM ee WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), g AS (SELECT *, sum(first) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM b) SELECT min(ts)::TIMESTAMP AS start, (max(ts) + INTERVAL 30 MINUTE)::TIMESTAMP AS stop, user_id, sum(impact)::BIGINT AS score, count(*) AS n FROM g GROUP BY user_id, s")
 def evt_sessions(spark, sf_dir):
-    return ev.session_scores(spark.read.parquet(f"{sf_dir}/events.parquet"))
+    return ev.session_scores(spark.read.parquet(f"{sf_dir}/events.parquet")).withColumnRenamed("end", "stop")
 
 
 # --- methods whose output is their own work ----------------------------------------------------------------------------------------------------------

@@ -61,6 +61,16 @@ def with_mentions(events: DataFrame, mentions: DataFrame) -> DataFrame:
     return scored_events(events).join(mentions, F.col("event_id") == F.col("doc_id"))
 
 
+def late_rows(run) -> int:
+    """Rows that a running or ended query has dropped behind its watermark, as far as its recent progress tells."""
+    return sum(op.numRowsDroppedByWatermark for p in run.recentProgress for op in p.stateOperators)
+
+
+def append_stream(postings: DataFrame, store: Callable[[DataFrame, int], None], checkpoint: str):
+    """New postings go to a stored index batch by batch. ``store`` must write a batch under its number, so one that comes again after a failure replaces itself."""
+    return postings.writeStream.foreachBatch(store).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def each_snapshot(stream: DataFrame, checkpoint: str, answer: Callable[[DataFrame, int], None]):
     """Runs ``answer`` on every micro-batch until the input is used up."""
     return stream.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -1,6 +1,8 @@
 """Methods against full evaluation, the worked example and what must be refused."""
 
 import random
+import time
+from collections import Counter
 
 import pytest
 
@@ -8,9 +10,12 @@ from packrank.functions.scoring import Scoring, ScoreAgg, check_score_agg
 from packrank.model import Corpus, Query, local
 from packrank.operators import index as ix
 from packrank.operators.bounds import Index, Lists
+from packrank.plans import measures
 from packrank.plans.exact import exact_topk
 from packrank.plans.loop import Options, joint_topk
+from packrank.plans.merge import merge_lists
 from packrank.plans.two_phase import random_access_topk, two_phase
+from packrank.plans.workloads import choose
 from packrank.sources import toy
 
 
@@ -86,11 +91,99 @@ def test_stream_equals_batch(spark, tmp_path):
     from packrank.streaming import events as ev
 
     src = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
-    src.write.parquet(str(tmp_path / "in"))
+    folder = str(tmp_path / "in")
+    src.select("event_id", "ts", "user_id", "event_type", "value", "props").coalesce(1).write.parquet(folder)
+    # An event far ahead closes all windows; one behind it is late.
+    for i, ts in ((-1, "2031-01-01"), (-2, "2024-01-02")):
+        time.sleep(1.1)
+        spark.sql(f"SELECT {i}L event_id, TIMESTAMP '{ts}' ts, 0L user_id, 'click' event_type, 0D value, '{{}}' props").coalesce(1).write.mode("append").parquet(folder)
     got = []
-    q = ev.each_snapshot(ev.window_scores(ev.read_events(spark, str(tmp_path / "in")), late="400 days"), str(tmp_path / "cp"), lambda df, i: got.extend(map(tuple, df.collect())))
-    q.awaitTermination(60)
-    assert set(got) <= set(map(tuple, ev.window_scores(src).collect()))
+    q = ev.each_snapshot(ev.window_scores(ev.read_events(spark, folder)), str(tmp_path / "cp"), lambda df, i: got.extend(map(tuple, df.collect())))
+    q.awaitTermination(120)
+    assert sorted(got) == rows(ev.window_scores(src)) and got
+    assert ev.late_rows(q) == 1
+
+
+def test_appended_stream_holds_each_posting_once(spark, tmp_path):
+    from packrank.streaming import events as ev
+
+    local(spark, [("a", d, d) for d in range(20)], "term string, doc_id long, impact long").repartition(3).write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema("term string, doc_id long, impact long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    store = lambda df, i: df.write.mode("overwrite").parquet(str(tmp_path / f"out/batch={i}"))
+    ev.append_stream(stream, store, str(tmp_path / "cp")).awaitTermination(60)
+    assert spark.read.parquet(str(tmp_path / "out")).select("doc_id").count() == 20
+
+
+def test_postings_are_not_all_read(spark):
+    """Long lists with a few large impacts: both methods end before the lists do, and the rest is not read."""
+    p = [(t, d, 10_000 + 10 * d if d < 20 else 1 + d % 3) for t in ("a", "b") for d in range(3000)]
+    m = [(t, d, d % 20 if d < 20 else 20 + d % 200) for t in ("x", "y") for d in range(3000)]
+    a = [(i, i) for i in range(220)]
+    c = Corpus(("x", "y"), local(spark, p, "term string, doc_id long, impact long"), local(spark, m, "etype string, doc_id long, entity_id long"), local(spark, a, "e_1 long, e_2 long"))
+    banded = ix.bands(c.postings).cache()
+    c.postings = banded
+    cards = ix.cardinalities(banded, c.mentions)
+    top, caps = ix.heavy(cards, c.mentions, 0.01)
+    i, q = Index(c, banded, ix.band_stats(banded), caps, top, cards.cache()), Query(1, 3, {"x": ("a",), "y": ("b",)})
+    want = rows(exact_topk(c, [q]))
+    for o in (joint_topk(i, [q]), two_phase(i, [q], {"x": 3, "y": 3}, on_shortfall="stop")):
+        assert rows(o.answers) == want
+        assert 0 < sum(t[4] for t in o.trace) < o.trace[0][5]
+
+
+def test_informed_schedule_and_merged_lists(index):
+    q = Q[0]
+    o = joint_topk(index, [q], Options(schedule="informed"))
+    assert rows(o.answers) == rows(exact_topk(index.corpus, [q])) and o.planning >= 0
+    with pytest.raises(ValueError):
+        joint_topk(index, Q, Options(schedule="informed"))
+    score = Counter()
+    for r in index.corpus.postings.collect():
+        score[r["doc_id"]] += r["impact"]
+    got, read = merge_lists(index, ("a", "b", "c"), 5)
+    want = sorted(score.items(), key=lambda x: (-x[1], x[0]))[:5]
+    assert rows(got) == sorted(want) and read <= index.corpus.postings.count()
+
+
+def test_append_keeps_heavy_entities_exact(spark, index):
+    late = "doc_id % 4 = 1"
+    p, m = index.corpus.postings.select("term", "doc_id", "impact"), index.corpus.mentions
+    banded = ix.bands(p.where(f"NOT {late}"))
+    top, caps = ix.heavy(ix.cardinalities(banded, m.where(f"NOT {late}")), m.where(f"NOT {late}"), 0.3)
+    banded, top, caps = ix.append_documents(banded, top, caps, p.where(late), m.where(late))
+    exact = {tuple(r)[:3]: (r["card"], r["score"]) for r in ix.cardinalities(p, m).collect()}
+    heavy = {tuple(r)[:3]: (r["card"], r["score"]) for r in top.collect()}
+    assert heavy and all(exact[k] == v for k, v in heavy.items())
+    cap = {(r["term"], r["etype"]): r["max_card"] for r in caps.collect()}
+    assert all(n <= cap[k[:2]] for k, (n, _) in exact.items() if k not in heavy)
+    i = Index(Corpus(("x", "y"), banded, m, index.corpus.associations), banded, ix.band_stats(banded), caps, top)
+    assert rows(joint_topk(i, Q).answers) == rows(exact_topk(index.corpus, Q))
+
+
+def test_a_completion_attains_the_tight_bound(spark):
+    """Unread documents with the frontier's impact, as many as the cap allows, for one new entity of each type, make a package worth the bound."""
+    p = [("a", 1, 9), ("a", 2, 5), ("b", 3, 8), ("b", 4, 6)]
+    c = Corpus(("x", "y"), local(spark, p, "term string, doc_id long, impact long"), local(spark, [("x", 1, 1), ("y", 3, 1)], "etype string, doc_id long, entity_id long"), local(spark, [(1, 1), (2, 2)], "e_1 long, e_2 long"))
+    banded = ix.exact_blocks(c.postings, 1).cache()
+    caps = local(spark, [("a", "x", 2), ("b", "y", 2)], "term string, etype string, max_card long")
+    q = Query(1, 1, {"x": ("a",), "y": ("b",)})
+    lists = Lists(Index(c, banded, ix.band_stats(banded), caps), [q])
+    bound = lists.tight(q, 0, Scoring())
+    more_p = c.postings.unionByName(local(spark, [("a", 10, 5), ("b", 11, 6)], "term string, doc_id long, impact long"))
+    more_m = c.mentions.unionByName(local(spark, [("x", 2, 2), ("x", 10, 2), ("y", 4, 2), ("y", 11, 2)], "etype string, doc_id long, entity_id long"))
+    got = rows(exact_topk(Corpus(c.types, more_p, more_m, c.associations), [q]))
+    assert bound == 2 * 5 + 2 * 6 == got[0][-1]
+
+
+def test_measures(spark, index):
+    gain = measures.time_gained({1: 1.0, 2: 2.0, 3: 3.0}, {1: 2.0, 2: 2.0, 3: 2.0}, {1: 5.0, 2: 1.0, 3: 3.0}, spark, 3).orderBy("bin").collect()
+    assert [(r["c"], r["difference"], r["saved"]) for r in gain] == [(1.0, 0.0, 0.0), (3.0, 1.0, -1.0), (5.0, -1.0, 1.0)]
+    assert measures.relative_gain(1.0, 4.0) == 0.75 and abs(measures.slope([(1, 2), (2, 8), (4, 32)]) - 2) < 1e-9
+    truth = exact_topk(index.corpus, Q)
+    assert measures.recall(truth, truth, ["e_1", "e_2"]) == 1.0 and measures.recall(truth.where("query_id = 1"), truth, ["e_1", "e_2"]) < 1
+    assert {r["what"] for r in measures.space(index.corpus, index.top).collect()} == {"postings", "mentions", "associations", "heavy"}
+    lists = Lists(index, Q)
+    assert choose(lists, Q) == "exact" and choose(lists, Q, few=1) == "joint"
 
 
 def test_turns_of_long_conversations_stay_apart(spark, tmp_path):
