@@ -71,6 +71,20 @@ def _written(spark: SparkSession) -> list[str]:
     return spark._packrank_written
 
 
+def discard(*tables: DataFrame) -> None:
+    """Remove tables that ``durable`` wrote, once all that was made of them is written too."""
+    for df in tables:
+        folders = {x.rsplit("/", 1)[0].rsplit("/", 1)[-1] for x in df.inputFiles()}
+        for path in [p for p in _written(df.sparkSession) if p.rsplit("/", 1)[-1] in folders]:
+            _remove(df.sparkSession, path)
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    _written(spark).remove(path)
+
+
 def drop_unused(docs: DataFrame) -> None:
     """Remove the session's intermediate tables, but those that ``docs`` reads. For a caller whose earlier results are written, as those of a pipeline's stages are.
 
@@ -81,14 +95,8 @@ def drop_unused(docs: DataFrame) -> None:
     if not read:
         return
     folders = {x.rsplit("/", 1)[0].rsplit("/", 1)[-1] for x in read}
-    kept = []
-    for path in _written(spark):
-        if path.rsplit("/", 1)[-1] in folders:
-            kept.append(path)
-        else:
-            p = spark._jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
-    spark._packrank_written = kept
+    for path in [p for p in _written(spark) if p.rsplit("/", 1)[-1] not in folders]:
+        _remove(spark, path)
 
 
 def smallest_reachable(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import MAX_LONG, WORD_CHAR, brought_back, durable, set_aside, text_of
+from .common import MAX_LONG, WORD_CHAR, brought_back, discard, durable, set_aside, text_of
 
 #: Polynomial of the rolling hash. There is no cut where it is divisible by UNCUT: seven places in eight have one.
 BASE, MODULUS, UNCUT = 1_000_003, 2_147_483_647, 8
@@ -78,7 +78,9 @@ def repeated_ranges(docs: DataFrame, window: int = 2) -> DataFrame:
     met = most.unionByName(ranges.join(some, "g"))
     here = F.struct("_d", "_v", "a") == F.col("at")
     # Equal rows bring equal sets, so places over distinct places is the number of rows.
-    return met.groupBy("_d", "_v").agg(F.collect_set(F.struct("a", "b", "g", here.alias("first"))).alias("_c"), F.count("*").alias("_m")).withColumn("_m", F.col("_m") / F.size("_c"))
+    out = durable(met.groupBy("_d", "_v").agg(F.collect_set(F.struct("a", "b", "g", here.alias("first"))).alias("_c"), F.count("*").alias("_m")).withColumn("_m", F.col("_m") / F.size("_c")))
+    discard(ranges, many)
+    return out
 
 
 def _digests_of_two(joined: DataFrame) -> DataFrame:
@@ -99,7 +101,7 @@ def drop_repeated_runs(docs: DataFrame, window: int = 2, counts: bool = True) ->
     left alone. Null text stays null; a text of which nothing is left becomes empty. An empty table gives an empty result.
     """
     keyed = _keyed(set_aside(docs, "doc_id", "text"))
-    lists = durable(repeated_ranges(docs, window))
+    lists = repeated_ranges(docs, window)
     joined = durable(keyed.join(lists, ["_d", "_v"], "left"))
     false = durable(_digests_of_two(joined))
     if not false.isEmpty():
