@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 WORD_GAP = "[\\x20\\x09-\\x0D]+"
 WORD_CHAR = "[^\\x20\\x09-\\x0D]"
 MAX_LONG = (1 << 63) - 1
+#: Session setting of Spark: shuffle files are removed at the end of the action that made them.
+SHUFFLES_GO = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -55,11 +57,20 @@ def shared_dir(spark: SparkSession) -> str:
 def durable(df: DataFrame) -> DataFrame:
     """Write ``df`` as Parquet into the shared folder and read it back.
 
-    Lineage ends there, so a lost executor costs only the tasks it ran, and the data are compressed columns.
+    Lineage ends there, so a lost executor costs only the tasks it ran, and the data are compressed columns. Shuffle files of the write go when it ends
+    (they would else stay until the driver's garbage collector finds them).
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(SHUFFLES_GO, None)
+    if before is None:  # a Spark without this setting
+        df.write.parquet(path)
+    else:
+        spark.conf.set(SHUFFLES_GO, "true")
+        try:
+            df.write.parquet(path)
+        finally:
+            spark.conf.set(SHUFFLES_GO, before)
     _written(spark).append(path)
     return spark.read.schema(df.schema).parquet(path)
 
