@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import brought_back, durable, set_aside, smallest_reachable, text_of
+from .common import brought_back, discard, durable, set_aside, smallest_reachable, text_of
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 SEED = 42
@@ -329,20 +329,24 @@ def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
     """
     t = round(similarity * 1000)
     shared = durable(shared_prefixes(sets, t))
-    held = durable(sets.select("key", "s", "marks").join(shared.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"]))
+    marks = durable(sets.select("key", "marks").dropDuplicates(["key"]))
     # Shingles beyond the first at their bit: what two sets have in common is at most the bits in common and the fewer of these.
-    shared = shared.join(held.select("key", "marks"), "key").withColumn("x", F.col("n") - sum(F.bit_count(F.col("marks")[k]) for k in range(MARKS)))
+    shared = shared.join(marks, "key").withColumn("x", F.col("n") - sum(F.bit_count(F.col("marks")[k]) for k in range(MARKS)))
     #: Sizes allow the similarity, and so do the places if this is the first shingle in common.
     may = (F.least(F.col("n") - F.col("i"), F.col("n2") - F.col("i2")) * (1000 + t) >= t * (F.col("n") + F.col("n2"))) & (F.least("n", "n2") * 1000 >= t * F.greatest("n", "n2")) & (F.col("c") != F.col("c2"))
     common = sum(F.bit_count(F.col("marks")[k].bitwiseAND(F.col("marks2")[k])) for k in range(MARKS)) + F.least("x", "x2")
     may = may & (common * (1000 + t) >= t * (F.col("n") + F.col("n2")))
-    a, b = held.select(F.col("key").alias("a"), F.col("s").alias("sa")), held.select(F.col("key").alias("b"), F.col("s").alias("sb"))
     links, groups = None, None
 
     def tied(pairs: DataFrame) -> None:
         nonlocal links, groups
+        # Only sets of some pair move.
+        ends = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
+        held = durable(sets.select("key", "s").join(ends, "key", "left_semi").dropDuplicates(["key"]))
+        a, b = (held.select(F.col("key").alias(c), F.col("s").alias(f"s{c}")) for c in "ab")
         both = F.size(F.array_intersect("sa", "sb"))
         found = durable(pairs.join(a, "a").join(b, "b").where(both * (1000 + t) >= t * (F.size("sa") + F.size("sb"))).select("a", "b"))
+        discard(held)
         links = found if links is None else links.unionByName(found)
         groups = durable(smallest_reachable(links).select(F.col("node").alias("key"), F.col("root").alias("group")))
 
