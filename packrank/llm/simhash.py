@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import brought_back, discard, durable, set_aside, smallest_reachable, text_of
+from .common import brought_back, durable, set_aside, smallest_reachable, text_of
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 SEED = 42
@@ -340,13 +340,12 @@ def near_groups(sets: DataFrame, similarity: float = 0.8) -> DataFrame:
 
     def tied(pairs: DataFrame) -> None:
         nonlocal links, groups
-        # Only sets of some pair move.
+        # Only sets of some pair move; both joins read one exchange.
         ends = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
-        held = durable(sets.select("key", "s").join(ends, "key", "left_semi").dropDuplicates(["key"]))
+        held = sets.select("key", "s").join(ends, "key", "left_semi").dropDuplicates(["key"])
         a, b = (held.select(F.col("key").alias(c), F.col("s").alias(f"s{c}")) for c in "ab")
         both = F.size(F.array_intersect("sa", "sb"))
         found = durable(pairs.join(a, "a").join(b, "b").where(both * (1000 + t) >= t * (F.size("sa") + F.size("sb"))).select("a", "b"))
-        discard(held)
         links = found if links is None else links.unionByName(found)
         groups = durable(smallest_reachable(links).select(F.col("node").alias("key"), F.col("root").alias("group")))
 
