@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import brought_back, durable, set_aside, smallest_reachable, text_of
+from .common import brought_back, discard, durable, set_aside, smallest_reachable, text_of
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 SEED = 42
@@ -374,8 +374,11 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFr
     packed = set_aside(docs, "doc_id", "text").withColumn("_t", F.xxhash64(text_of())).withColumn("_r", F.xxhash64("doc_id", "text", F.to_json(F.struct("_rest"))))
     sets = durable(shingle_sets(packed, words, "doc_id", "_t", "_r"))
     groups = near_groups(sets, similarity)
-    rows = sets.select("doc_id", "_t", "_r", "key").distinct().join(groups, "key", "left")
-    low = rows.groupBy(F.coalesce("group", "key").alias("_g")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "_t", "_r")).alias("m")).select("_g", F.col("m.doc_id").alias("_i"), F.col("m._t").alias("_mt"), F.col("m._r").alias("_mr"))
-    # Only equal rows meet the same winner.
-    kept = packed.join(low, packed["doc_id"].eqNullSafe(low["_i"]) & (F.col("_t") == F.col("_mt")) & (F.col("_r") == F.col("_mr")), "inner").dropDuplicates(["_g"])
+    rows = durable(sets.select("doc_id", "_t", "_r", "key").distinct().join(groups, "key", "left"))
+    discard(sets)
+    low = rows.groupBy(F.coalesce("group", "key").alias("_g")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "_t", "_r")).alias("m")).select("m.doc_id", "m._t", "m._r")
+    # Only equal rows meet the same winner, and equal rows are of one group: the join's partitions serve to keep one of them.
+    whose = lambda x: x.withColumn("_z", F.col("doc_id").isNull()).withColumn("_i", F.coalesce("doc_id", F.lit(0)))
+    names = ["_z", "_i", "_t", "_r"]
+    kept = whose(packed).join(whose(low).select(*names), names).dropDuplicates(names)
     return kept.select(*brought_back(docs, "doc_id", "text"))
