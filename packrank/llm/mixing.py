@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from .common import WORD_CHAR, brought_back, durable, set_aside, text_of
 
 WEIGHTS = (3, 1, 2)
-#: A shard is written by so many tasks that each sorts about this many words at most (128 MB of text).
+#: A shard is written by so many tasks that each sorts about this many words (128 MB of text), as far as the session's number of shuffle partitions allows.
 WORDS_IN_TASK = 20_000_000
 
 
@@ -156,8 +156,12 @@ def mix(docs: DataFrame, seed: int = 7, levels: int = 4, digits: int = 3, weight
     rows = rows.withColumn("_p", F.explode(F.slice("_places", F.lit(1), F.col("_copies"))))
     order = F.xxhash64(F.lit(seed), F.col("_p.copy"), F.col("_perm"))
     taken = b.agg(F.sum(F.col("words") * (F.col("_full") + 1))).first()[0] or 0
-    salts = max(1, -(-taken // (WORDS_IN_TASK << levels)))
-    return rows.withColumn("_shard", F.col("_p.shard")).withColumn("_o", order).repartition("_shard", F.pmod(F.col("_o"), F.lit(salts))).sortWithinPartitions("_shard", "_o", "doc_id").select(*brought_back(docs, "doc_id", "source", "text"), F.col("_shard").alias("mix_shard"))
+    # Each shard and salt is a partition of its own: hashed, a few keys would meet in one task. No more partitions than the session shuffles into, unless shards alone are more.
+    room = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")) >> levels
+    salts = max(1, min(room, -(-taken // (WORDS_IN_TASK << levels))))
+    rows = rows.withColumn("_shard", F.col("_p.shard")).withColumn("_o", order)
+    rows = rows.repartitionById(salts << levels, (F.col("_shard") * salts + F.pmod(F.col("_o"), F.lit(salts))).cast("int")).sortWithinPartitions("_o", "doc_id")
+    return rows.select(*brought_back(docs, "doc_id", "source", "text"), F.col("_shard").alias("mix_shard"))
 
 
 def report(docs: DataFrame, seed: int = 7, levels: int = 4, digits: int = 3, weights=WEIGHTS) -> DataFrame:

@@ -10,6 +10,7 @@ import duckdb
 import numpy as np
 import pytest
 import xxhash
+from pyspark.sql import functions as F
 
 from packrank.llm import linededup, mixing, mtree, pieces, pii, quality, rollups, sharding, simhash, substrings
 from packrank.llm.anchors import anchors, gram_hashes
@@ -72,6 +73,18 @@ def test_mixing(docs, empty):
     assert mixing.report(empty).count() == 0
 
 
+def test_shards_share_no_task(spark, docs, monkeypatch):
+    """A partition holds one shard; a shard has several only where its words ask for them, and the rows are the same."""
+    many = docs.where("doc_id IS NOT NULL").select("doc_id", "source", "text")
+    where = lambda: mixing.mix(many, levels=1).withColumn("p", F.spark_partition_id()).select("p", "mix_shard", "doc_id").collect()
+    whole = where()
+    monkeypatch.setattr(mixing, "WORDS_IN_TASK", 1)
+    split = where()
+    assert whole and all(r["p"] == r["mix_shard"] for r in whole) and all(r["p"] // 2 == r["mix_shard"] for r in split)
+    assert len({r["p"] for r in split}) > len({r["p"] for r in whole})
+    assert sorted((r["mix_shard"], r["doc_id"]) for r in whole) == sorted((r["mix_shard"], r["doc_id"]) for r in split)
+
+
 def test_split_is_exact_and_hypergeometric(spark):
     quotas = spark.createDataFrame([("a", 40), ("b", 7), (None, 17)], "source string, n long")
     per = defaultdict(int)
