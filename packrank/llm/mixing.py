@@ -46,6 +46,8 @@ def targets(blocks: DataFrame, weights=WEIGHTS, share_num: int = 3, share_den: i
 def drawn(d: DataFrame, weights=WEIGHTS) -> tuple[DataFrame, DataFrame]:
     """(sized documents with their block's quota, block table with quotas).
 
+    The block table, at most 16 ** digits rows a source however many documents, goes to the documents, so texts stay where they are.
+
     A source whose target is f sizes and a rest gives f copies of each document and, by the permuted order, a prefix of whole blocks worth the rest.
     In the block at the edge, documents go on until the one that crosses the quota, taken if that ends nearer to it. The edge block holds
     16 ** -digits of a source, so its running sum is the only ordered step over documents.
@@ -60,7 +62,7 @@ def drawn(d: DataFrame, weights=WEIGHTS) -> tuple[DataFrame, DataFrame]:
     b = b.withColumn("_part", F.when(F.col("_before") + F.col("words") <= F.col("_rest"), 1).when(F.col("_before") >= F.col("_rest"), 0).otherwise(-1))
     b = durable(b)
     keyed = b.select(F.col("source").alias("_src"), F.col("_block").alias("_blk"), "source_size", "target", "_full", "_part", (F.col("_rest") - F.col("_before")).alias("_room"))
-    j = d.join(keyed, F.col("source").eqNullSafe(F.col("_src")) & (F.col("_block") == F.col("_blk"))).drop("_src", "_blk")
+    j = d.join(F.broadcast(keyed), F.col("source").eqNullSafe(F.col("_src")) & (F.col("_block") == F.col("_blk"))).drop("_src", "_blk")
     return j, b
 
 
@@ -152,7 +154,7 @@ def mix(docs: DataFrame, seed: int = 7, levels: int = 4, digits: int = 3, weight
     c = with_copies(j)
     where = block_shards(b, levels, seed).groupBy("source", "_block").agg(F.sort_array(F.collect_list(F.struct("copy", "shard"))).alias("_places"))
     where = where.select(F.col("source").alias("_src"), F.col("_block").alias("_blk"), "_places")
-    rows = c.where("_copies > 0").join(where, F.col("source").eqNullSafe(F.col("_src")) & (F.col("_block") == F.col("_blk")))
+    rows = c.where("_copies > 0").join(F.broadcast(durable(where)), F.col("source").eqNullSafe(F.col("_src")) & (F.col("_block") == F.col("_blk")))
     rows = rows.withColumn("_p", F.explode(F.slice("_places", F.lit(1), F.col("_copies"))))
     order = F.xxhash64(F.lit(seed), F.col("_p.copy"), F.col("_perm"))
     taken = b.agg(F.sum(F.col("words") * (F.col("_full") + 1))).first()[0] or 0
