@@ -195,3 +195,22 @@ def test_turns_of_long_conversations_stay_apart(spark, tmp_path):
     assert {r["impact"] for r in c.postings.collect()} == {1} and c.postings.count() == 16
     seen = c.mentions.where("etype = 'conversation'")
     assert seen.select("doc_id").distinct().count() == seen.count() == 8
+
+
+def test_joined_candidates_hold_the_best_of_each_condition(spark, monkeypatch):
+    """Few of all pairs are formed, and the best of each condition, ties included, are the same; too few pairs for a floor keep all."""
+    from packrank.plans import exact
+
+    rng = random.Random(5)
+    left = [(i, i % 3, rng.randint(0, 40)) for i in range(200)]
+    right = [(i, i % 3, rng.randint(0, 300)) for i in range(90)]
+    a, b = local(spark, left, "e_1 long, nation int, s_1 long"), local(spark, right, "e_2 long, nation int, s_2 long")
+    pairs = [(x[0], y[0], x[2] + y[2]) for x in left for y in right if x[1] == y[1]]
+    monkeypatch.setattr(exact, "FIRST_LOOK", 40)
+    conditions = {"e_1 % 4 = e_2 % 4": lambda p: p[0] % 4 == p[1] % 4, "true": lambda p: True}
+    top = lambda ps: sorted(ps, key=lambda p: (-p[2], p[0], p[1]))[:5]
+    got = list(map(tuple, exact.joined_candidates(a, b, "nation", [exact.F.expr(c) for c in conditions], 5).collect()))
+    assert len(got) < len(pairs) // 4
+    for test in conditions.values():
+        assert top(p for p in got if test(p)) == top(p for p in pairs if test(p))
+    assert rows(exact.joined_candidates(a, b, "nation", [exact.F.expr("e_1 = 7 AND e_2 = 1")], 5)) == sorted(pairs)
