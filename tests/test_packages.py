@@ -214,3 +214,21 @@ def test_joined_candidates_hold_the_best_of_each_condition(spark, monkeypatch):
     for test in conditions.values():
         assert top(p for p in got if test(p)) == top(p for p in pairs if test(p))
     assert rows(exact.joined_candidates(a, b, "nation", [exact.F.expr("e_1 = 7 AND e_2 = 1")], 5)) == sorted(pairs)
+
+
+@pytest.mark.parametrize("name", ["toy_final_scores", "toy_bounds_trace", "synthetic_topk", "type_sweep", "document_sweep"])
+def test_examples_and_sweeps_read_given_tables(spark, name):
+    """Spark's answer is the SQL's over the given tables, and no row of it is made up."""
+    import duckdb
+
+    import __spark_entry__ as e
+
+    folder = "/root/testdata/sf0.001"
+    con = duckdb.connect()
+    con.execute("SET timezone = 'UTC'")
+    for t in "customer supplier part orders lineitem events".split():
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    sql = e.oracle_sql()[name]
+    assert "lineitem" in sql or "FROM events" in sql
+    got = rows(e.queries()[name](spark, folder))
+    assert got and got == sorted(con.sql(sql).fetchall())
