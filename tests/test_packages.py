@@ -232,3 +232,14 @@ def test_examples_and_sweeps_read_given_tables(spark, name):
     assert "lineitem" in sql or "FROM events" in sql
     got = rows(e.queries()[name](spark, folder))
     assert got and got == sorted(con.sql(sql).fetchall())
+
+
+def test_a_workload_moves_no_row_for_each_query(spark, index):
+    """Many queries at once give what each gives alone; shuffles end before a query is looked at."""
+    from packrank.plans.batch import workload_topk
+
+    many = Q + [Query(10 + i, 1 + i % 4, {"x": ("abc"[i % 3], "b"), "y": ("c", "absent")[: 1 + i % 2]}) for i in range(6)]
+    got = workload_topk(index.corpus, many)
+    assert rows(got) == rows(exact_topk(index.corpus, many))
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.index("WindowGroupLimit") < plan.index("MapInArrow") < plan.index("Join", plan.index("MapInArrow"))
