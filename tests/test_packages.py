@@ -243,3 +243,50 @@ def test_a_workload_moves_no_row_for_each_query(spark, index):
     assert rows(got) == rows(exact_topk(index.corpus, many))
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert plan.index("WindowGroupLimit") < plan.index("MapInArrow") < plan.index("Join", plan.index("MapInArrow"))
+
+
+def test_pairs_of_groups_are_bounded_before_they_are_formed(spark, monkeypatch):
+    """The best of each condition are those of full evaluation, of few pairs; lists end early where they can, and a condition with fewer than k pairs, or none, loses none."""
+    from pyspark.sql import functions as F
+
+    from packrank.plans import grouped
+
+    monkeypatch.setattr(grouped, "FIRST_LOOK", 8)
+    p = [(t, d, 10_000 + 10 * d if d < 20 else 1 + d % 3) for t in ("a", "b") for d in range(3000)]
+    m = [(t, d, d % 20 if d < 20 else 20 + d % 200) for t in ("x", "y") for d in range(3000)]
+    groups = local(spark, [(t, i, i % 3) for t in ("x", "y") for i in range(240) if i % 31], "etype string, entity_id long, grp int")
+    side = lambda t, k: groups.where(F.col("etype") == t).select("grp", F.col("entity_id").alias(k))
+    c = Corpus(("x", "y"), local(spark, p, "term string, doc_id long, impact long"), local(spark, m, "etype string, doc_id long, entity_id long"), side("x", "e_1").join(side("y", "e_2"), "grp").select("e_1", "e_2"))
+    banded = ix.bands(c.postings).cache()
+    c.postings = banded
+    cards = ix.cardinalities(banded, c.mentions)
+    top, caps = ix.heavy(cards, c.mentions, 0.01)
+    q = Query(1, 3, {"x": ("a",), "y": ("b", "a")})
+    asked = local(spark, [("x", "a"), ("y", "a"), ("y", "b")], "etype string, term string")
+    early = {"all": F.lit(True), "some": F.expr("(e_1 + e_2) % 4 = 1")}
+    late = early | {"two": F.expr("e_1 = 22 AND e_2 IN (25, 28)"), "none": F.expr("e_1 < 0")}
+    met = ix.write_met(banded, c.mentions, asked, f"{grouped.durable(asked).inputFiles()[0].rsplit('/', 1)[0]}-met")
+    for kept, joined in ((early, met), (late, None)):
+        o = grouped.grouped_topk(Index(c, banded, ix.band_stats(banded), caps, top, cards, joined), groups, q, kept)
+        want = [(n, *r[1:]) for n, x in kept.items() for r in rows(exact_topk(Corpus(c.types, c.postings, c.mentions, c.associations.where(x)), [q]))]
+        assert rows(o.answers) == sorted(want)
+        if kept is early:
+            assert o.candidates.count() < c.associations.count() // 20
+            assert sum(t[4] for t in o.trace) < o.trace[0][5]
+
+
+def test_density_sweep_lists_no_pairs(spark, monkeypatch):
+    """The joint sweep gives its SQL's rows where the table of all pairs is kept from it."""
+    import duckdb
+
+    import __spark_entry__ as e
+    from packrank.sources import orders
+
+    monkeypatch.setattr(orders, "associations", lambda s, d, n: local(s, [], "e_1 long, e_2 long"))
+    monkeypatch.setitem(spark.__dict__, "_packrank_index", {})
+    monkeypatch.setitem(spark.__dict__, "_packrank_met", {})
+    folder, con = "/root/testdata/sf0.001", duckdb.connect()
+    for t in "customer supplier part orders lineitem".split():
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    got = rows(e.queries()["density_sweep_joint"](spark, folder))
+    assert got and got == sorted(con.sql(e.oracle_sql()["density_sweep_joint"]).fetchall())
